@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, fingerprints, language, line_dedup, merge_dropout, mixing, near_join, quality, span_dedup
+from . import exact_dedup, fingerprints, language, line_dedup, merge_dropout, mixing, near_join, quality, span_dedup, style_tree
 
 
 def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -16,6 +16,7 @@ def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_line_dedup": lambda s, d: line_dedup.line_dedup(_docs(s, d)),
+        "op2_html_text": lambda s, d: style_tree.extract(s.read.parquet(f"{d}/pages.parquet")),
         "op3_ngram_join": lambda s, d: near_join.near_join(_docs(s, d)),
         "op4_quality": lambda s, d: quality.op4(_docs(s, d), s.read.parquet(f"{d}/labels.parquet")),
         "op5_fingerprints": lambda s, d: fingerprints.fingerprint_documents(_docs(s, d)),
