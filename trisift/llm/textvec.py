@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-PIECE = 2 << 20
+PIECE = 1 << 19
 SHINGLE = 5
 
 _WS = np.zeros(256, bool)
