@@ -31,6 +31,11 @@ class Stencil:
     def width(self) -> float:
         return (3 * self.k + 1) * self.h
 
+    @property
+    def search(self) -> float:
+        """Twice the reach of the support to either side: a one-sided support may lie all on one side."""
+        return self.width * (2 if self.one_sided else 1)
+
 
 @dataclass
 class Sums:

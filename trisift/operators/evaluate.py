@@ -77,11 +77,11 @@ def partials_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(),
     patches = patches if patches is not None else bisect_histogram(mesh, cfg.patches)
     owned = elements.join(patches, "eid")
     ce = mesh.s * cfg.ce_factor
-    c = max(ce, st.width / 2)
-    p = ghosts(points.select("pid", "x", "y"), "x", "y", st.width / 2 + 3 * max(mesh.s, ce), mesh.periodic)
+    c = max(ce, st.search / 2)
+    p = ghosts(points.select("pid", "x", "y"), "x", "y", st.search / 2 + 3 * max(mesh.s, ce), mesh.periodic)
     p = p.select("pid", (F.col("x") + F.col("shift_x")).alias("x"), (F.col("y") + F.col("shift_y")).alias("y"))
     p = p.withColumns({"cell_x": F.floor(F.col("x") / c).cast("int"), "cell_y": F.floor(F.col("y") / c).cast("int")})
-    seen = p.join(coverage(owned, st.width / 2 + ce, c), ["cell_x", "cell_y"]).select("patch", "pid", "x", "y")
+    seen = p.join(coverage(owned, st.search / 2 + ce, c), ["cell_x", "cell_y"]).select("patch", "pid", "x", "y")
     seen = seen.withColumnRenamed("patch", "tile")
     return owned.select("patch", "eid", *FLAT, "coef").groupBy("patch").cogroup(seen.groupBy("tile")).applyInPandas(_run(st, "element", ce), PARTIAL)
 
@@ -95,13 +95,13 @@ def partials_point_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), p
     cp = mesh.s * cfg.cp_factor
     if cp < mesh.s:
         raise ValueError("cells smaller than the longest edge would miss elements")
-    c = max(cp, st.width / 2)
+    c = max(cp, st.search / 2)
     # points are wrapped; their patch is that of their element, and what a patch needs is told by its points
     owned = points.join(patches, "eid")
-    lo, hi = (lambda v: F.floor((F.col(v) - st.width / 2 - 2 * cp) / c).cast("int")), (lambda v: F.floor((F.col(v) + st.width / 2 + 2 * cp) / c).cast("int"))
+    lo, hi = (lambda v: F.floor((F.col(v) - st.search / 2 - 2 * cp) / c).cast("int")), (lambda v: F.floor((F.col(v) + st.search / 2 + 2 * cp) / c).cast("int"))
     cover = owned.select("patch", lo("x").alias("l"), hi("x").alias("r"), lo("y").alias("b"), hi("y").alias("t")).distinct()
     cover = cover.select("patch", F.explode(F.sequence("l", "r")).alias("cell_x"), "b", "t").distinct().select("patch", "cell_x", F.explode(F.sequence("b", "t")).alias("cell_y")).distinct()
-    e = ghosts(with_bbox(elements), "mx", "my", st.width / 2 + 3 * cp, mesh.periodic)
+    e = ghosts(with_bbox(elements), "mx", "my", st.search / 2 + 3 * cp, mesh.periodic)
     moved = [(F.col(v) + F.col("shift_x" if v[1] == "x" else "shift_y")).alias(v) for v in FLAT]
     e = e.select("eid", *moved, "coef", F.floor((F.col("mx") + F.col("shift_x")) / c).cast("int").alias("cell_x"), F.floor((F.col("my") + F.col("shift_y")) / c).cast("int").alias("cell_y"))
     seen = e.join(cover, ["cell_x", "cell_y"]).select("patch", "eid", *FLAT, "coef")
@@ -148,11 +148,11 @@ def filter_relational(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), poin
     st = cfg.stencil(mesh.s)
     _, points = _tables(mesh, modes, points, cfg)
     if order == "element":
-        rows = _pairs(candidates_by_element(points, mesh, st.width, mesh.s * cfg.ce_factor), modes, st, 1)
+        rows = _pairs(candidates_by_element(points, mesh, st.search, mesh.s * cfg.ce_factor), modes, st, 1)
     elif order == "brute":
-        rows = _pairs(candidates_brute(points, mesh, st.width), modes, st, 1)
+        rows = _pairs(candidates_brute(points, mesh, st.search), modes, st, 1)
     else:
-        rows = _pairs(candidates_by_point(points, mesh, st.width, mesh.s * cfg.cp_factor), modes, st, -1)
+        rows = _pairs(candidates_by_point(points, mesh, st.search, mesh.s * cfg.cp_factor), modes, st, -1)
     return rows.groupBy("pid").agg(*[F.sum(c).alias(c) for c in ("v", "tests", "hits", "pieces")])
 
 
@@ -176,7 +176,7 @@ def filter_pipelined(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), point
     patches = patches if patches is not None else bisect_histogram(mesh, cfg.patches)
     # whole cells around a box count as touched, as the tasks look into them
     by_colour: dict[int, list[int]] = {}
-    for p, c in colours(mesh, pts, patches, st.width + 2 * mesh.s).items():
+    for p, c in colours(mesh, pts, patches, st.search + 2 * mesh.s).items():
         by_colour.setdefault(c, []).append(p)
     solution = pts.select("pid", F.lit(0.0).alias("v"))
     for c in sorted(by_colour):
@@ -194,7 +194,7 @@ def build_operator(mesh: Mesh, cfg: Config = Config(), points: DataFrame | None
     st = cfg.stencil(mesh.s)
     pts = (points if points is not None else grid_points(mesh, cfg.degree)).select("pid", "x", "y")
     n = basis.n_modes(cfg.degree)
-    rows = candidates_by_element(pts, mesh, st.width, mesh.s * cfg.ce_factor).select("pid", "eid", (F.col("x") + F.col("shift_x")).alias("x"), (F.col("y") + F.col("shift_y")).alias("y"), *FLAT)
+    rows = candidates_by_element(pts, mesh, st.search, mesh.s * cfg.ce_factor).select("pid", "eid", (F.col("x") + F.col("shift_x")).alias("x"), (F.col("y") + F.col("shift_y")).alias("y"), *FLAT)
 
     def run(batches):
         for b in batches:

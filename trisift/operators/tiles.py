@@ -73,9 +73,9 @@ def tile_sums(st: Stencil, order: str, corners: np.ndarray, coef: np.ndarray, px
     n = len(px)
     out = TileSums(np.zeros(n), np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64))
     if order == "element":
-        pairs = box_pairs(cells_of(px, py, cell), element_boxes(corners, st.width, cell))
+        pairs = box_pairs(cells_of(px, py, cell), element_boxes(corners, st.search, cell))
     else:
-        pairs = ((e, p) for p, e in box_pairs(cells_of(corners[:, 0::2].mean(1), corners[:, 1::2].mean(1), cell), point_boxes(px, py, st.width, cell)))
+        pairs = ((e, p) for p, e in box_pairs(cells_of(corners[:, 0::2].mean(1), corners[:, 1::2].mean(1), cell), point_boxes(px, py, st.search, cell)))
     for e, p in pairs:
         s = pair_sums(st, px[p], py[p], corners[e], coef[e])
         out.value += np.bincount(p, weights=s.value, minlength=n)
@@ -90,7 +90,7 @@ def filter_local(st: Stencil, order: str, corners: np.ndarray, coef: np.ndarray,
     """The single-thread versions: no Spark, one tile with all periodic copies."""
     cell = s * (factor or (0.5 if order == "element" else 1.0))
     shifts = [(i, j) for i in (-1, 0, 1) for j in (-1, 0, 1)] if periodic else [(0, 0)]
-    m = st.width / 2 + 3 * s
+    m = st.search / 2 + 3 * s
     if order == "element":
         ids, gx, gy = [], [], []
         for i, j in shifts:

@@ -6,10 +6,10 @@ from __future__ import annotations
 import re
 
 from ..sources.mesh import sql_mesh, sql_points
-from .queries import ELEMENTS, RADIUS, SMALL, SWEEP, TOY
+from .queries import ELEMENTS, OFFSET, RADIUS, SMALL, SWEEP, TOY
 
 #: Weights of the kernels' B-splines for k = 1, 2, 3, as numerators over one denominator each.
-COEFFICIENTS = {1: ([-1, 14, -1], 12), 2: ([37, -388, 874, -388, 37], 1920), 3: ([-82, 933, -5514, 24446, -5514, 933, -82], 15120)}
+COEFFICIENTS = {1: ([-1, 14, -1], 12), 2: ([37, -388, 2622, -388, 37], 1920), 3: ([-82, 933, -5514, 24446, -5514, 933, -82], 15120)}
 
 
 def _scaled(v: str, digits: int = 6) -> str:
@@ -27,7 +27,7 @@ KERNEL_SAMPLES = f"""
 WITH c(k, gamma, node, c) AS (VALUES {_kernel_rows()}),
 t AS (SELECT i * 37 AS t_milli FROM range(-160, 161) AS r(i)),
 b AS (SELECT c.k, t_milli, c * (CASE j % 2 WHEN 0 THEN 1 ELSE -1 END) * (factorial((k + 1)::INT) / (factorial(j::INT) * factorial((k + 1 - j)::INT)))
-             * CASE WHEN t_milli / 1000.0::DOUBLE - node + (k + 1) / 2.0::DOUBLE - j > 0 THEN pow(t_milli / 1000.0::DOUBLE - node + (k + 1) / 2.0::DOUBLE - j, k) ELSE 0 END / factorial(k::INT) AS v
+             * CASE WHEN (t_milli / 1000.0::DOUBLE + {OFFSET / 1000!r}::DOUBLE) - node + (k + 1) / 2.0::DOUBLE - j > 0 THEN pow((t_milli / 1000.0::DOUBLE + {OFFSET / 1000!r}::DOUBLE) - node + (k + 1) / 2.0::DOUBLE - j, k) ELSE 0 END / factorial(k::INT) AS v
       FROM c, t, range(0, 5) AS q(j) WHERE j <= k + 1)
 SELECT k, t_milli, {_scaled('sum(v)')} AS value_e6 FROM b GROUP BY k, t_milli
 """
@@ -323,8 +323,8 @@ def _plain() -> dict[str, str]:
         "clip_area": CLIP_AREA,
         "area_closure": AREA_CLOSURE,
         "filter_constant": _polynomial("1.0::DOUBLE", 1, inside=False),
-        "filter_linear": _polynomial("x - 2 * y", 1),
-        "filter_linear_pm": _polynomial("x - 2 * y", 1),
+        "filter_linear": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
+        "filter_linear_pm": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
         "filter_quadratic": _polynomial("x * x + x * y", 2),
         "filter_cubic": _polynomial("x * x * x - x * y * y", 3, str(SMALL)),
         "filter_cubic_linear_kernel": _polynomial("x * x * x - x * y * y", 3, str(SMALL)),
@@ -342,9 +342,9 @@ def _plain() -> dict[str, str]:
         "patch_count_sweep": COUNT_SWEEP,
         "patch_shape": PATCH_SHAPE,
         "patch_balance": PATCH_BALANCE,
-        "reduce_two_stage": _polynomial("x - 2 * y", 1),
-        "reduce_by_owner": _polynomial("x - 2 * y", 1),
-        "pipelined_filter": _polynomial("x - 2 * y", 1),
+        "reduce_two_stage": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
+        "reduce_by_owner": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
+        "pipelined_filter": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
         "strided_balance": f"SELECT w::INT AS worker, (SELECT count(*) FROM range(0, 6 * n * n) AS q(i) WHERE i % 8 = w) AS points FROM range(0, 8) AS r(w), {_COUNT}",
         "edge_jumps": f"SELECT {3 * TOY * TOY}::BIGINT AS edges, true AS jumps_before, true AS none_after, 2::BIGINT AS sides",
         "operator_rows": f"{_mesh(size=str(TOY), degree=1)} SELECT pid, 1000000::BIGINT AS sum_e6 FROM pts",

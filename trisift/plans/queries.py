@@ -32,7 +32,9 @@ def mesh_of(spark: SparkSession, sf_dir: str, n: int | None = None, variance: st
 
 
 TOY, SMALL = 12, 38
-LINEAR, QUADRATIC, CUBIC = {(1, 0): 1.0, (0, 1): -2.0}, {(2, 0): 1.0, (1, 1): 1.0}, {(3, 0): 1.0, (1, 2): -1.0}
+#: The offset keeps values off the rounding limits of the results.
+OFFSET = 0.1234567891
+LINEAR, QUADRATIC, CUBIC = {(0, 0): OFFSET, (1, 0): 1.0, (0, 1): -2.0}, {(2, 0): 1.0, (1, 1): 1.0}, {(3, 0): 1.0, (1, 2): -1.0}
 CONSTANT = {(0, 0): 1.0}
 
 
@@ -60,7 +62,7 @@ def kernel_nodes_coefs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def kernel_samples(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = spark.range(-160, 161).select((F.col("id") * 37).alias("t_milli"))
-    rows = [t.select(F.lit(k).alias("k"), "t_milli", scaled(kernel.kernel_value(F.col("t_milli") / 1000, k)).alias("value_e6")) for k in (1, 2, 3)]
+    rows = [t.select(F.lit(k).alias("k"), "t_milli", scaled(kernel.kernel_value(F.col("t_milli") / 1000 + OFFSET / 1000, k)).alias("value_e6")) for k in (1, 2, 3)]
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
 
 
@@ -339,7 +341,7 @@ def filter_one_sided(spark: SparkSession, sf_dir: str) -> DataFrame:
     m = meshes.build(meshes.bounded_sites(_orders(spark, sf_dir), n), n, periodic=False)
     pts = grid_points(m, 1)
     v = evaluate.filter_element_major(m, stats.polynomial_modes(m, LINEAR, 1), Config(boundary="one_sided"), pts).join(pts, "pid")
-    return v.agg(F.count("*").alias("points"), F.count_if(F.abs(F.col("v") - (F.col("x") - 2 * F.col("y"))) > 1e-9).alias("wrong"))
+    return v.agg(F.count("*").alias("points"), F.count_if(F.abs(F.col("v") - (F.col("x") - 2 * F.col("y") + OFFSET)) > 1e-9).alias("wrong"))
 
 
 def filter_events(spark: SparkSession, sf_dir: str) -> DataFrame:

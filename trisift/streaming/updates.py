@@ -21,8 +21,12 @@ EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, valu
 def update_stream(spark: SparkSession, path: str, elements: int, files: int = 1) -> DataFrame:
     """(ts, eid, delta, event_type) from files of events: event i changes element i mod elements by a hundredth
     of its value."""
-    schema = spark.read.parquet(path).schema
-    raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
+    table, (folder, _, name) = spark.read.parquet(path), path.rstrip("/").rpartition("/")
+    read = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", files)
+    if any(f.rstrip("/").endswith(f"/{name}") for f in table.inputFiles()):  # a stream reads folders: that of the one file
+        raw = read.option("pathGlobFilter", name).parquet(folder)
+    else:
+        raw = read.parquet(path)
     return raw.select(F.col("ts").cast("timestamp").alias("ts"), F.pmod("event_id", F.lit(elements)).alias("eid"), (F.col("value") / 100).alias("delta"), "event_type", F.col("user_id").alias("user_id"))
 
 
