@@ -279,7 +279,7 @@ g AS (SELECT user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(t
 s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY t ROWS UNBOUNDED PRECEDING) AS k FROM g)
 SELECT user_id, min(t) AS start, max(t) + 1800000000 AS end, count(*) AS updates FROM s GROUP BY user_id, k"""
 STREAM_LATEST = f"WITH {_STREAM} SELECT eid, {_scaled('arg_max(delta, ts)', 4)} AS delta_e4 FROM u GROUP BY eid"
-STREAM_PAIRS = f"""WITH {_STREAM.replace(str(ELEMENTS), str(ELEMENTS - 1))} SELECT a.eid, count(*) AS pairs FROM u a JOIN u b ON a.eid = b.eid AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR
+STREAM_PAIRS = f"""WITH {_STREAM.replace(str(ELEMENTS), str(ELEMENTS - 1))} SELECT a.eid, count(*) AS pairs FROM u a JOIN u b ON a.eid = b.eid AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR
 WHERE a.event_type = (SELECT min(event_type) FROM events) AND b.event_type = (SELECT max(event_type) FROM events) GROUP BY a.eid"""
 
 ASOF = """
