@@ -55,8 +55,10 @@ def bin_minima(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 def packed(held: np.ndarray) -> np.ndarray:
-    """rows x bytes: the low four bits of two bins to a byte."""
-    low = (held & np.uint32(15)).astype(np.uint8)
+    """rows x bytes: the low four bits of two bins to a byte. A bin's number is hashed in first, so that two
+    shingles that fill many bins of short texts agree by chance in each bin anew."""
+    h = held.astype(np.uint64) + np.arange(BINS, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    low = (tv.mix(h) & np.uint64(15)).astype(np.uint8)
     return (low[:, 0::2] << 4) | low[:, 1::2]
 
 

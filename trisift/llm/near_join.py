@@ -10,7 +10,8 @@
    exactly on their shingle sets. Tasks return each text's number of links and again a spanning forest.
 4. The components of verified links are the classes.
 
-Chance of missing a pair of similarity 0.8 in step 2: (1 - 0.8^5)^25 < 5e-5, and less the more alike.
+Chance of missing a pair of similarity 0.8 in step 2: (1 - 0.8^4)^40 < 1e-9, and less the more alike; of
+pruning it, of the order of the tolerance.
 
 Defined cases: a null text counts as empty; a text of fewer than five words is one shingle of all its
 words; texts without words are alike only to equal texts; equal texts are linked to one another; rows that
@@ -35,12 +36,12 @@ from . import textvec as tv
 from .common import arrow_map, components, written
 
 THRESHOLD = 0.8
-BANDS, ROWS = 25, 5
+BANDS, ROWS = 40, 4
 HASHES = BANDS * ROWS
-TOLERANCE = 1e-5
+TOLERANCE = 1e-7
 #: Rows of a block: in a bucket, where a row is its MinHash values, and in a component, where it is a text.
 BLOCK, TEXT_BLOCK = 1024, 256
-STEP = 5  # bands compared at a time
+STEP = 8  # bands compared at a time
 
 _A = np.random.default_rng(5).integers(0, 1 << 63, HASHES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 

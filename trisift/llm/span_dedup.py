@@ -1,6 +1,8 @@
 """Substring de-duplication on sliding spans of sentences.
 
-A text is cut into sentences (at sentence marks before white space, at line breaks, at full-width marks).
+A text is cut into sentences (at sentence marks before white space, at line breaks, at full-width marks;
+sentences above LONG_WORDS words are cut further after words chosen by their hash, so that passages without
+marks are found as well).
 A span is a run of consecutive sentences: at least SENTENCES of them with at least WORDS words, or fewer
 ones with at least LONG_WORDS words. For each sentence the shortest span that starts with it and the
 shortest that ends with it are hashed (96 bits over their words; white space doesn't matter) and joined
@@ -29,6 +31,8 @@ from . import textvec as tv
 from .common import arrow_map, written
 
 SENTENCES, WORDS, LONG_WORDS = 3, 25, 40
+#: Of the words of a sentence above LONG_WORDS one in so many ends a piece.
+CUT = 6
 
 _MARK = np.zeros(256, bool)
 _MARK[[ord("."), ord("!"), ord("?")]] = True
@@ -54,6 +58,10 @@ def sentences(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     broken = np.searchsorted(breaks, np.append(starts[1:], len(data))) > np.searchsorted(breaks, ends)
     last = final | broken
     last[wo[1:][np.diff(wo) > 0] - 1] = True
+    # run-on text: cut where the words themselves say so, the same wherever a passage stands
+    length = np.diff(np.concatenate([[0], np.flatnonzero(last) + 1]))
+    if (length > LONG_WORDS).any():
+        last |= np.repeat(length > LONG_WORDS, length) & (tv.span_hashes(data, starts, ends) % np.uint64(CUT) == 0)
     so_words = np.concatenate([[0], np.flatnonzero(last) + 1])
     return so_words, np.searchsorted(so_words[:-1], wo), starts[so_words[:-1]]
 
