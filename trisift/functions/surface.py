@@ -10,12 +10,13 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, StructType
 
 from . import clip
 from .kernel import piece_array
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def kernel_value_udf(t: pd.Series, k: pd.Series) -> pd.Series:
     """K(t) of degree k."""
     out = np.zeros(len(t))
@@ -31,7 +32,7 @@ def kernel_value_udf(t: pd.Series, k: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def clip_area_udf(ax: pd.Series, ay: pd.Series, bx: pd.Series, by: pd.Series, cx: pd.Series, cy: pd.Series, x0: pd.Series, y0: pd.Series, x1: pd.Series, y1: pd.Series) -> pd.Series:
     """Area of a triangle within a box."""
     x, y, n = clip.clip_box(np.stack([ax, bx, cx], 1), np.stack([ay, by, cy], 1), np.full(len(ax), 3), x0.to_numpy(), y0.to_numpy(), x1.to_numpy(), y1.to_numpy())
@@ -39,13 +40,21 @@ def clip_area_udf(ax: pd.Series, ay: pd.Series, bx: pd.Series, by: pd.Series, cx
     return pd.Series(np.bincount(row, weights=clip.doubled_area(tx, ty), minlength=len(ax)) / 2)
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def exact_sum(v: pd.Series) -> float:
     """A group's sum without rounding errors but the last: the same whatever the order of its rows."""
     return math.fsum(v.dropna())
 
 
-@udtf(returnType="cell_x: int, cell_y: int")
+_CELL = StructType().add("cell_x", IntegerType()).add("cell_y", IntegerType())
+_REGION = StructType()
+for _c in ("i", "j", "n"):
+    _REGION.add(_c, IntegerType())
+for _c in ("x0", "y0", "x1", "y1", "x2", "y2"):
+    _REGION.add(_c, DoubleType())
+
+
+@udtf(returnType=_CELL)
 class GridCells:
     """The cells of width c that a box touches."""
 
@@ -55,7 +64,7 @@ class GridCells:
                 yield i, j
 
 
-@udtf(returnType="i: int, j: int, n: int, x0: double, y0: double, x1: double, y1: double, x2: double, y2: double")
+@udtf(returnType=_REGION)
 class StencilRegions:
     """The triangles into which the stencil of degree k and scale h at (px, py) cuts an element."""
 
