@@ -38,7 +38,7 @@ def boilerplate(docs: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGE
     """(host, pages, lines array of hashes) for hosts that have boilerplate."""
     d = docs.select(F.col(host).alias("host"), F.col(text).alias("text"))
     totals = d.groupBy("host").agg(F.count("*").alias("pages")).where(F.col("pages") >= min_pages)
-    own = F.array_distinct(F.transform(F.filter(F.transform(_lines(F.col("text")), F.trim), lambda x: x != ""), _hash))
+    own = F.array_distinct(F.transform(F.filter(F.transform(_lines(F.col("text")), lambda x: F.trim(x)), lambda x: x != ""), _hash))
     counts = d.where("text IS NOT NULL").select("host", F.explode(own).alias("line")).groupBy("host", "line").agg(F.count("*").alias("n")).where("n > 1")
     hits = counts.alias("c").join(totals.alias("t"), F.col("c.host").eqNullSafe(F.col("t.host"))).where(F.col("n") / F.col("pages") > ratio)
     return hits.groupBy("t.host").agg(F.first("pages").alias("pages"), F.collect_list("line").alias("lines"))
