@@ -20,7 +20,7 @@ from ..functions.kernel import stencil_width
 from ..sources.mesh import FLAT, Mesh, grid_points
 from .delaunay import cut_lineage
 from .grid import candidates_brute, candidates_by_element, candidates_by_point, ghosts
-from .patches import bisect_histogram, coverage, footprint, reduce_partials
+from .patches import bisect_histogram, coverage, footprint, reduce_partials, with_patch
 from .stats import with_bbox
 from .tiles import TileSums, tile_sums
 
@@ -49,9 +49,11 @@ class Config:
         return Stencil(self.degree, k, self.h or s, self.boundary == "one_sided", self.integrator == "moments")
 
 
-def _tables(mesh: Mesh, modes: DataFrame, points: DataFrame | None, cfg: Config) -> tuple[DataFrame, DataFrame]:
-    elements = mesh.elements.select("eid", *FLAT).join(modes.select("eid", "coef"), "eid")
-    return elements, (points if points is not None else grid_points(mesh, cfg.degree)).select("pid", "eid", "x", "y")
+def _patched(mesh: Mesh, cfg: Config, patches: DataFrame | None) -> DataFrame:
+    """Elements (eid, patch, ax .. cy): patches as given (eid, patch), or by look-up of coarse cells."""
+    if patches is None:
+        return with_patch(mesh, cfg.patches).select("eid", "patch", *FLAT)
+    return mesh.elements.select("eid", *FLAT).join(patches.select("eid", "patch"), "eid")
 
 
 def _run(st: Stencil, order: str, cell: float):
@@ -73,15 +75,15 @@ def partials_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(),
     holds its elements and pushes to the points of its scratch solution. A point that several copies bring
     to a patch has several rows."""
     st = cfg.stencil(mesh.s)
-    elements, points = _tables(mesh, modes, points, cfg)
-    patches = patches if patches is not None else bisect_histogram(mesh, cfg.patches)
-    owned = elements.join(patches, "eid")
+    elements = _patched(mesh, cfg, patches)
+    points = points if points is not None else grid_points(mesh, cfg.degree)
+    owned = elements.join(modes.select("eid", "coef"), "eid")
     ce = mesh.s * cfg.ce_factor
     c = max(ce, st.search / 2)
     p = ghosts(points.select("pid", "x", "y"), "x", "y", st.search / 2 + 3 * max(mesh.s, ce), mesh.periodic)
     p = p.select("pid", (F.col("x") + F.col("shift_x")).alias("x"), (F.col("y") + F.col("shift_y")).alias("y"))
     p = p.withColumns({"cell_x": F.floor(F.col("x") / c).cast("int"), "cell_y": F.floor(F.col("y") / c).cast("int")})
-    seen = p.join(coverage(owned, st.search / 2 + ce, c), ["cell_x", "cell_y"]).select("patch", "pid", "x", "y")
+    seen = p.join(coverage(elements, st.search / 2 + ce, c), ["cell_x", "cell_y"]).select("patch", "pid", "x", "y")
     seen = seen.withColumnRenamed("patch", "tile")
     return owned.select("patch", "eid", *FLAT, "coef").groupBy("patch").cogroup(seen.groupBy("tile")).applyInPandas(_run(st, "element", ce), PARTIAL)
 
@@ -90,14 +92,17 @@ def partials_point_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), p
     """The same in point-major order: each patch's task holds its points and gathers from all elements within
     reach, their ring of halo cells included; its sums are final."""
     st = cfg.stencil(mesh.s)
-    elements, points = _tables(mesh, modes, points, cfg)
-    patches = patches if patches is not None else bisect_histogram(mesh, cfg.patches)
+    patched = _patched(mesh, cfg, patches)
+    if points is None:
+        owned = grid_points(Mesh(patched, mesh.n, mesh.s, mesh.periodic), cfg.degree, keep=("patch",))
+    else:
+        owned = points.select("pid", "eid", "x", "y").join(patched.select("eid", "patch"), "eid")
+    elements = mesh.elements.select("eid", *FLAT).join(modes.select("eid", "coef"), "eid")
     cp = mesh.s * cfg.cp_factor
     if cp < mesh.s:
         raise ValueError("cells smaller than the longest edge would miss elements")
     c = max(cp, st.search / 2)
     # points are wrapped; their patch is that of their element, and what a patch needs is told by its points
-    owned = points.join(patches, "eid")
     lo, hi = (lambda v: F.floor((F.col(v) - st.search / 2 - 2 * cp) / c).cast("int")), (lambda v: F.floor((F.col(v) + st.search / 2 + 2 * cp) / c).cast("int"))
     cover = owned.select("patch", lo("x").alias("l"), hi("x").alias("r"), lo("y").alias("b"), hi("y").alias("t")).distinct()
     cover = cover.select("patch", F.explode(F.sequence("l", "r")).alias("cell_x"), "b", "t").distinct().select("patch", "cell_x", F.explode(F.sequence("b", "t")).alias("cell_y")).distinct()
@@ -146,7 +151,7 @@ def filter_relational(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), poin
     """Without patches: a row for each pair, summed by point; the hash aggregation's map side is the scratch
     solution. order 'brute' pairs everything in reach. For small meshes."""
     st = cfg.stencil(mesh.s)
-    _, points = _tables(mesh, modes, points, cfg)
+    points = points if points is not None else grid_points(mesh, cfg.degree)
     if order == "element":
         rows = _pairs(candidates_by_element(points, mesh, st.search, mesh.s * cfg.ce_factor), modes, st, 1)
     elif order == "brute":

@@ -30,14 +30,13 @@ def bisect(elements: DataFrame, k: int) -> DataFrame:
     return d.select("eid", "patch")
 
 
-def bisect_histogram(mesh: Mesh, k: int, cells: int | None = None) -> DataFrame:
-    """(eid, patch) for large meshes: a histogram of centroids over coarse cells (a bounded number, some for
-    each patch) is bisected on the driver, and elements look their cell up in the broadcast result."""
+def patch_cells(mesh: Mesh, k: int, cells: int | None = None) -> tuple[DataFrame, int]:
+    """(a table (cell_x, cell_y, patch), cells to a side): a histogram of centroids over coarse cells, some for
+    each patch and a bounded number, is bisected on the driver."""
     import numpy as np
 
     m = cells or int(min(1000, max(16, 8 * k**0.5)))
-    e = with_bbox(mesh.elements).select("eid", cell(F.col("mx") * m, 1.0).alias("cell_x"), cell(F.col("my") * m, 1.0).alias("cell_y"))
-    h = e.groupBy("cell_x", "cell_y").count().toPandas()  # at most (m + 2)^2 rows
+    h = _cells(with_bbox(mesh.elements), m).groupBy("cell_x", "cell_y").count().toPandas()  # at most (m + 2)^2 rows
     x, y, n = (h[c].to_numpy() for c in ("cell_x", "cell_y", "count"))
     patch = np.zeros(len(x), int)
     todo = [(np.arange(len(x)), 0, k)]
@@ -51,8 +50,23 @@ def bisect_histogram(mesh: Mesh, k: int, cells: int | None = None) -> DataFrame:
         half = parts // 2
         cut = int(np.clip(np.searchsorted(np.cumsum(n[rows]), n[rows].sum() * half / parts) + 1, 1, len(rows) - 1))
         todo += [(rows[:cut], first, half), (rows[cut:], first + half, parts - half)]
-    table = mesh.elements.sparkSession.createDataFrame(list(zip(x.tolist(), y.tolist(), patch.tolist(), strict=True)), "cell_x int, cell_y int, patch int")
-    return e.join(F.broadcast(table), ["cell_x", "cell_y"]).select("eid", "patch")
+    return mesh.elements.sparkSession.createDataFrame(list(zip(x.tolist(), y.tolist(), patch.tolist(), strict=True)), "cell_x int, cell_y int, patch int"), m
+
+
+def _cells(elements: DataFrame, m: int) -> DataFrame:
+    return elements.withColumns({"cell_x": cell(F.col("mx") * m, 1.0), "cell_y": cell(F.col("my") * m, 1.0)})
+
+
+def with_patch(mesh: Mesh, k: int) -> DataFrame:
+    """The elements with their patch, for large meshes: each looks its coarse cell up in the broadcast table of
+    patch_cells; no shuffle of the mesh."""
+    table, m = patch_cells(mesh, k)
+    return _cells(with_bbox(mesh.elements), m).join(F.broadcast(table), ["cell_x", "cell_y"]).select(*mesh.elements.columns, "patch")
+
+
+def bisect_histogram(mesh: Mesh, k: int) -> DataFrame:
+    """(eid, patch) of with_patch."""
+    return with_patch(mesh, k).select("eid", "patch")
 
 
 def coverage(elements: DataFrame, grow: float, c: float) -> DataFrame:
@@ -134,4 +148,4 @@ def morton(x: Column, y: Column, bits: int = 10) -> Column:
     return out
 
 
-__all__ = ["FLAT", "assign_local", "assign_strided", "balance", "bisect", "bisect_histogram", "border_points", "coverage", "footprint", "morton", "patch_shape", "reduce_partials"]
+__all__ = ["FLAT", "assign_local", "assign_strided", "balance", "bisect", "bisect_histogram", "border_points", "coverage", "footprint", "morton", "patch_cells", "patch_shape", "reduce_partials", "with_patch"]

@@ -170,17 +170,17 @@ def mesh_class(spark: SparkSession, sf_dir: str, n: int | None = None, variance:
     return build(graded(sites, n, beta) if variance == "HV" else sites, n, repair=repair)
 
 
-def grid_points(mesh: Mesh, degree: int, rule: list[tuple[float, float, float]] | None = None) -> DataFrame:
+def grid_points(mesh: Mesh, degree: int, rule: list[tuple[float, float, float]] | None = None, keep: tuple[str, ...] = ()) -> DataFrame:
     """(pid, eid, node, x, y, wq): an element's grid points, wrapped into the unit square; a map over the
-    elements (a dozen literal nodes are exploded, nothing is joined)."""
+    elements (a dozen literal nodes are exploded, nothing is joined). `keep`: columns of the elements to carry."""
     rule = rule or basis.grid_rule(degree)
     nodes = F.array(*[F.struct(F.lit(k).alias("node"), F.lit(r).alias("r"), F.lit(t).alias("t"), F.lit(w).alias("w")) for k, (r, t, w) in enumerate(rule)])
-    p = mesh.elements.select("eid", *FLAT, F.explode(nodes).alias("q"))
+    p = mesh.elements.select("eid", *FLAT, *keep, F.explode(nodes).alias("q"))
     at = lambda a, b, c: F.col(a) + F.col("q.r") * (F.col(b) - F.col(a)) + F.col("q.t") * (F.col(c) - F.col(a))
     x, y = at("ax", "bx", "cx"), at("ay", "by", "cy")
     if mesh.periodic:
         x, y = x - F.floor(x), y - F.floor(y)
-    return p.select((F.col("eid") * len(rule) + F.col("q.node")).alias("pid"), "eid", F.col("q.node").alias("node"), x.alias("x"), y.alias("y"), F.col("q.w").alias("wq"))
+    return p.select((F.col("eid") * len(rule) + F.col("q.node")).alias("pid"), "eid", F.col("q.node").alias("node"), x.alias("x"), y.alias("y"), F.col("q.w").alias("wq"), *keep)
 
 
 # ---- the same in DuckDB SQL, for the oracles ----
