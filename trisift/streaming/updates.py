@@ -27,7 +27,10 @@ def update_stream(spark: SparkSession, path: str, elements: int, files: int = 1)
         raw = read.option("pathGlobFilter", name).parquet(folder)
     else:
         raw = read.parquet(path)
-    return raw.select(F.col("ts").cast("timestamp").alias("ts"), F.pmod("event_id", F.lit(elements)).alias("eid"), (F.col("value") / 100).alias("delta"), "event_type", F.col("user_id").alias("user_id"))
+    ts = F.col("ts")
+    if dict(table.dtypes)["ts"] == "timestamp_ntz":  # wall-clock times count as UTC, whatever the session's zone
+        ts = F.expr("timestamp_micros(timestampdiff(MICROSECOND, TIMESTAMP_NTZ '1970-01-01 00:00:00', ts))")
+    return raw.select(ts.alias("ts"), F.pmod("event_id", F.lit(elements)).alias("eid"), (F.col("value") / 100).alias("delta"), "event_type", F.col("user_id").alias("user_id"))
 
 
 def element_windows(updates: DataFrame, width: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
