@@ -73,3 +73,22 @@ def test_pages(spark):
     rows = {(r["page_id"], r["text"]) for r in style_tree.extract(pages).collect()}
     assert rows == {(1, ""), (2, ""), (None, "one & two"), (3, "3")}
     assert style_tree.extract(pages.limit(0)).collect() == []
+
+
+def test_pipeline_stages_on_odd_rows(spark):
+    import corpus_pipeline as p
+
+    d = documents(spark)
+    for name, stage in p.STAGES:
+        out = stage(spark, d, "")
+        rows = out.collect()
+        assert stage(spark, empty(spark), "").collect() == []
+        if name == "sentencepiece":
+            assert len(rows) == len(ROWS)
+        else:
+            assert out.columns == d.columns, name
+            ids = {r["doc_id"] for r in rows}
+            assert ids >= {10, 11} - ({10, 11} if name == "mixing" else set())
+            assert (3 not in ids and 4 in ids) if name == "exact_dedup" else True
+            assert (4 not in ids and 3 in ids) if name == "ngram_join" else True
+            assert ids == {3, 4, 5, None, 6, 7, 10, 11} if name == "language_id" else True
