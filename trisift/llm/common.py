@@ -33,6 +33,17 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Ids up to which a set of them is broadcast (8 bytes each).
+BROADCAST_IDS = 250_000
+
+
+def without(docs: DataFrame, dropped: DataFrame, broadcast_ids: int = BROADCAST_IDS) -> DataFrame:
+    """docs without the rows whose doc_id is among dropped (doc_id); rows without an id stay. Ids are counted:
+    few are broadcast, so that the documents aren't shuffled, many are joined."""
+    ids = written(dropped.select("doc_id").where("doc_id IS NOT NULL").distinct(), "dropped")
+    return docs.join(F.broadcast(ids) if ids.count() <= broadcast_ids else ids, "doc_id", "left_anti").select(docs.columns)
+
+
 def n_words(text: Column) -> Column:
     """Number of words in a text, null for a null text."""
     return F.regexp_count(text, F.lit(WORD)).cast("long")

@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import written
+from .common import without, written
 
 INDEX = "shard long, n long, bits binary, level_bits array<long>, digests binary, locators array<long>"
 #: Slots of a shard, about; bounds what one task holds.
@@ -132,8 +132,7 @@ def op10(docs: DataFrame) -> DataFrame:
 
 def deduplicated(docs: DataFrame) -> DataFrame:
     """docs without the rows that exact_dedup drops; the columns stay."""
-    dropped = op10(docs).where("NOT kept").select("doc_id").distinct()
-    return docs.join(dropped, "doc_id", "left_anti").select(docs.columns)
+    return without(docs, op10(docs).where("NOT kept"))
 
 
 #: DuckDB SQL of op10.

@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import arrow_map
+from .common import arrow_map, without
 
 #: Documents for learning in each language, about: those with the least hashes of their ids.
 SAMPLE = 2000
@@ -193,6 +193,4 @@ def op7(docs: DataFrame) -> DataFrame:
 def in_a_language(docs: DataFrame) -> DataFrame:
     """docs without those that are in no language; the columns stay. (A model tells only which language
     a text is in; what has letters is in one.)"""
-    model = learn(docs.where(~held_out()))
-    undecided = identify(docs, model).where("lang_pred = 'und'").select("doc_id").distinct()
-    return docs.join(undecided, "doc_id", "left_anti").select(docs.columns)
+    return without(docs, identify(docs, learn(docs.where(~held_out()))).where("lang_pred = 'und'"))

@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import n_words, written
+from .common import BROADCAST_IDS, n_words, written
 
 #: Weights of the sources in order, repeating.
 WEIGHTS = (3, 1, 2)
@@ -91,8 +91,10 @@ def op9(docs: DataFrame) -> DataFrame:
 def mixed(docs: DataFrame) -> DataFrame:
     """The mix as documents: each is repeated as often as its taken words hold it, to the nearest whole
     time (documents are never cut here; of no words, once if any). The columns stay."""
-    times = mix(docs).groupBy("doc_id").agg(F.max(F.when(F.col("size") > 0, F.expr("CAST(floor(taken / size + 0.5D) AS INT)")).otherwise(F.lit(0))).alias("_times"))
-    return docs.join(times, "doc_id").where("_times > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_times")))).select(docs.columns)
+    times = mix(docs).groupBy("doc_id").agg(F.max(F.when(F.col("size") > 0, F.expr("CAST(floor(taken / size + 0.5D) AS INT)")).otherwise(F.lit(0))).alias("__mix_times"))
+    times = written(times.where("__mix_times > 0").withColumnRenamed("doc_id", "__mix_id"), "times")
+    few = F.broadcast(times) if times.count() <= BROADCAST_IDS else times  # else the documents are shuffled
+    return docs.join(few, F.col("doc_id").eqNullSafe(F.col("__mix_id"))).withColumn("__mix_copy", F.explode(F.sequence(F.lit(1), F.col("__mix_times")))).select(docs.columns)
 
 
 #: DuckDB SQL of op9.

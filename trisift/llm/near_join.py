@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import arrow_map, components, written
+from .common import arrow_map, components, without, written
 
 THRESHOLD = 0.8
 BANDS, ROWS = 40, 4
@@ -305,5 +305,4 @@ def _in_blocks(rows: DataFrame, key: str) -> DataFrame:
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """docs with one document of each class; the columns stay."""
-    dropped = near_join(docs).where("NOT kept").select("doc_id").distinct()
-    return docs.join(dropped, "doc_id", "left_anti").select(docs.columns)
+    return without(docs, near_join(docs).where("NOT kept"))
