@@ -111,6 +111,13 @@ def test_broken_markup():
         assert style_tree.main_text(style_tree.read(text)[0], None) == want
 
 
+def test_marks_within_marks():
+    page = '<body class="has-sidebar"><div class="no-sidebar wrap"><article><p>story</p></article><section id="comments"><article class="comment"><p>reader</p></article><article><p>other</p></article></section></div></body>'
+    assert style_tree.main_text(style_tree.read(page)[0], None) == "story"
+    assert style_tree.main_text(style_tree.read("<form><main><p>story</p><input></main></form>")[0], None) == "story"
+    assert style_tree.main_text(style_tree.read('<div class="no-sidebar"><p>plain text</p></div>')[0], None) == "plain text"
+
+
 def test_all_given_pages(spark):
     rows = q.queries()["op2_html_text"](spark, SF).collect()
     assert len(rows) == 250 and all(r["n_chars"] == len(r["text"]) and "&copy;" not in r["text"] for r in rows)

@@ -56,6 +56,8 @@ _ROLES_OUT = frozenset("navigation banner contentinfo complementary search alert
 _NAMES_OUT = frozenset(
     "ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner nav navbar navigation menu breadcrumb breadcrumbs sidebar side rail aside footer comment comments commentlist disqus reply replies respond cookie cookies consent gdpr notice notices notification alert popup modal overlay newsletter subscribe subscription signup login share sharing social related recommended widget pagination pager toolbar masthead skip".split()
 )
+#: Beginnings of names that tell what is beside or not beside an element.
+_ABOUT = ("no-", "has-", "with-", "without-")
 _NAMES_HEADER = frozenset(("header", "topbar", "masthead"))
 
 
@@ -72,13 +74,14 @@ class Node:
         names, role = f"{a.get('class', '')} {a.get('id', '')}".lower().split(), a.get("role", "").lower()
         if names or role:
             self.kind = ".".join([self.tag, *sorted(re.sub(r"\d+", "", n) for n in names), role])
-        words = {w for n in names for w in _SPLIT.split(n)}
+        words = {w for n in names if not n.startswith(_ABOUT) for w in _SPLIT.split(n)}
         if self.tag not in ("html", "body") and (words & _NAMES_OUT or role in _ROLES_OUT or "hidden" in a or a.get("aria-hidden") == "true" or re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", a.get("style", ""))):
             self.out = True
         elif self.tag in ("div", "section") and words & _NAMES_HEADER:
             self.out = True
         if role in ("main", "article") or a.get("itemprop", "") == "articleBody":
             self.main = True
+        self.main = self.main and not self.out  # a reader's comment may be an article of its own
 
 
 def parse(text: str) -> Node:
@@ -164,6 +167,17 @@ def _has(node: Node, test) -> bool:
     return False
 
 
+def _free_main(root: Node) -> bool:
+    """Whether a main part stands in nothing that goes."""
+    todo = [root]
+    while todo:
+        n = todo.pop()
+        if n.main:
+            return True
+        todo += [c for c in n.children if not isinstance(c, str) and not c.out]
+    return False
+
+
 def read(text: str) -> tuple[list[Block], dict[int, int]]:
     """(the page's blocks in order, the presentation style of each path)."""
     blocks: list[Block] = []
@@ -180,6 +194,7 @@ def read(text: str) -> tuple[list[Block], dict[int, int]]:
 
     # an explicit stack: pages may nest deeper than Python's calls
     root = parse(text)
+    free = _free_main(root)
     path = _hash("#root")
     todo: list[tuple] = [("in", root, path, (path,), False, False, False, False)]
     while todo:
@@ -205,7 +220,8 @@ def read(text: str) -> tuple[list[Block], dict[int, int]]:
                 else:
                     gone = out
                     if c.out:
-                        gone = gone or not _has(c, lambda n: n.main)
+                        # a page may wrap its main part in a form or the like; comments may hold articles
+                        gone = gone or free or not _has(c, lambda n: n.main)
                     elif c.tag == "header":
                         # a page's header goes; an article's own, with its heading, is part of it
                         gone = gone or not (main and _has(c, lambda n: n.tag in ("h1", "h2", "h3", "h4", "h5", "h6")))
