@@ -17,6 +17,17 @@ def tests(mesh: Mesh, degree: int, side: str, factor: float | None = None) -> Da
     return count_tests(mesh, grid_points(mesh, degree), stencil_width(degree, mesh.s), side, factor).agg(F.sum("tests").cast("long").alias("tests"))
 
 
+def sample_points(points: DataFrame, share: float, seed: int = 0) -> DataFrame:
+    """The points whose hashed ids fall below the share: the same ones in every run."""
+    return points.where(F.pmod(F.xxhash64(F.lit(seed), "pid"), F.lit(1 << 20)) < int(share * (1 << 20)))
+
+
+def estimate_tests(mesh: Mesh, degree: int, share: float) -> DataFrame:
+    """One row: point-major tests estimated from a sample of the points, without a trial run."""
+    w = stencil_width(degree, mesh.s)
+    return count_tests(mesh, sample_points(grid_points(mesh, degree), share), w, "point").agg((F.sum("tests") / F.count("*")).alias("each")).select((F.col("each") * grid_points(mesh, degree).count()).alias("tests"))
+
+
 def halo_stats(mesh: Mesh, degree: int) -> DataFrame:
     """One row: point-major tests, those of them whose element's cell lies in the ring around the stencil's own
     cells, and true positives in the ring and in all."""

@@ -123,6 +123,8 @@ def _rung(i: int) -> str:
 
 TESTS_RATIO = "SELECT *, " + _scaled("point_tests::DOUBLE / element_tests") + " AS ratio_e6 FROM (" + " UNION ALL ".join(f"SELECT 2 * n * n AS elements, a.tests AS point_tests, e.tests AS element_tests FROM (SELECT ({_rung(i)})::BIGINT AS n FROM orders) AS z, {_tests('LV', _rung(i), 1, 'point')} AS a, {_tests('LV', _rung(i), 1, 'element')} AS e" for i in range(3)) + ") WHERE elements IS NOT NULL"
 
+TESTS_GROWTH = f"SELECT elements, {_scaled('(point_tests::DOUBLE / lag(point_tests) OVER w) / (elements::DOUBLE / lag(elements) OVER w)', 4)} AS point_e4, {_scaled('(element_tests::DOUBLE / lag(element_tests) OVER w) / (elements::DOUBLE / lag(elements) OVER w)', 4)} AS element_e4 FROM ({TESTS_RATIO}) WINDOW w AS (ORDER BY elements)"
+
 METRICS_CUBE = f"SELECT variance, degree, side, sum(tests)::BIGINT AS tests FROM ({_class_rows(('point', 'element'))}) GROUP BY CUBE (variance, degree, side)"
 TESTS_PIVOT = f"SELECT variance, degree, sum(tests) FILTER (side = 'point')::BIGINT AS point_tests, sum(tests) FILTER (side = 'element')::BIGINT AS element_tests FROM ({_class_rows(('point', 'element'))}) GROUP BY variance, degree"
 
@@ -250,6 +252,8 @@ PATCH_BALANCE = " UNION ALL ".join(
     f"SELECT '{v}' AS variance, max(t)::BIGINT AS most, {_scaled('max(t) / avg(t)', 3)} AS ratio_e3 FROM ({_mesh(v, degree=1)}, {_bisect(16)}, {_grids('s * 0.5::DOUBLE', 'element', '4 * s')}, {_CELLS} SELECT patch, sum(k) AS t FROM cells JOIN hist USING (cell_x, cell_y) JOIN patch_of ON eid = id GROUP BY patch)" for v in ("LV", "HV")
 )
 
+HEAVIEST = f"{_mesh('HV', degree=1)}, {_bisect(16)}, {_grids('s * 0.5::DOUBLE', 'element', '4 * s')}, {_CELLS} SELECT patch, sum(k)::BIGINT AS tests FROM cells JOIN hist USING (cell_x, cell_y) JOIN patch_of ON eid = id GROUP BY patch ORDER BY tests DESC, patch LIMIT 5"
+
 _TOY_NEAR = f"""{_mesh(size=str(TOY), degree=1)}, {_SHIFTS},
 im AS (SELECT pid AS nid, x + i AS nx, y + j AS ny FROM pts, sh),
 near AS (SELECT pid, nid, nx - x AS dx, ny - y AS dy, x, y FROM pts JOIN im ON abs(nx - x) <= {RADIUS}::DOUBLE AND abs(ny - y) <= {RADIUS}::DOUBLE),
@@ -304,6 +308,7 @@ def _plain() -> dict[str, str]:
         "mesh_elements": f"{_mesh()} SELECT eid, agx, agy, bgx, bgy, cgx, cgy FROM el",
         "mesh_stats_lv": _stats("LV"),
         "mesh_stats_hv": _stats("HV"),
+        **{f"edge_quantiles_{v.lower()}": f"{_mesh(v)} SELECT " + ", ".join(f"quantile_cont(longest2, {p / 100}) AS p{p}" for p in (10, 50, 90)) + " FROM len" for v in ("LV", "HV")},
         "mesh_check": "SELECT 0::BIGINT AS bad_areas, 0::BIGINT AS area_defect, 0::BIGINT AS bad_edges, 0::BIGINT AS euler",
         "delaunay_violations": "SELECT true AS had_any, 0::BIGINT AS violations",
         "delaunay_tiles_agree": "SELECT 0::BIGINT AS missing, true AS enough",
@@ -313,11 +318,14 @@ def _plain() -> dict[str, str]:
         "tests_point_major": _class_rows(("point",)),
         "tests_element_major": _class_rows(("element",)),
         "tests_ratio": TESTS_RATIO,
+        "tests_growth": TESTS_GROWTH,
+        "tests_sampled": "SELECT true AS close",
         "tests_pivot": TESTS_PIVOT,
         "metrics_cube": METRICS_CUBE,
         "halo_stats": HALO,
         "hits_true": HITS,
         "index_agreement": INDEXES,
+        "pairs_agree": f"{_TOY_HITS} SELECT 0::BIGINT AS differ, count(*) AS hits FROM hit",
         "search_region": SEARCH_REGION,
         "cell_size_sweep": CELL_SWEEP,
         "clip_area": CLIP_AREA,
@@ -345,6 +353,7 @@ def _plain() -> dict[str, str]:
         "reduce_two_stage": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
         "reduce_by_owner": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
         "pipelined_filter": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
+        "heaviest_patches": HEAVIEST,
         "strided_balance": f"SELECT w::INT AS worker, (SELECT count(*) FROM range(0, 6 * n * n) AS q(i) WHERE i % 8 = w) AS points FROM range(0, 8) AS r(w), {_COUNT}",
         "edge_jumps": f"SELECT {3 * TOY * TOY}::BIGINT AS edges, true AS jumps_before, true AS none_after, 2::BIGINT AS sides",
         "operator_rows": f"{_mesh(size=str(TOY), degree=1)} SELECT pid, 1000000::BIGINT AS sum_e6 FROM pts",

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from math import pi
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import clip, kernel
@@ -110,6 +110,16 @@ def mesh_stats(variance: str):
     return run
 
 
+def edge_quantiles(variance: str):
+    """Quantiles of the elements' longest squared edges, exact."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        e = mesh_of(spark, sf_dir, None, variance).elements.select(F.greatest(*meshes.edge_lengths2(mesh_of(spark, sf_dir, None, variance).elements)).alias("l2"))
+        return e.agg(*[F.percentile("l2", F.lit(p / 100)).alias(f"p{p}") for p in (10, 50, 90)])
+
+    return run
+
+
 def mesh_check(spark: SparkSession, sf_dir: str) -> DataFrame:
     o = _orders(spark, sf_dir)
     n = meshes.lattice_size(o)
@@ -194,6 +204,21 @@ def tests_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("*", scaled(F.col("point_tests") / F.col("element_tests")).alias("ratio_e6"))
 
 
+def tests_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How tests grow from one mesh size to the next, over how the elements do."""
+    w = Window.orderBy("elements")
+    t = tests_ratio(spark, sf_dir)  # a row for each mesh size
+    growth = lambda c: F.col(c) / F.lag(c).over(w)
+    return t.select("elements", scaled(growth("point_tests") / growth("elements"), 4).alias("point_e4"), scaled(growth("element_tests") / growth("elements"), 4).alias("element_e4"))
+
+
+def tests_sampled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Point-major tests estimated from a fifth of the points: whether within two hundredths of the count."""
+    m = mesh_of(spark, sf_dir)
+    both = cost.estimate_tests(m, 1, 0.2).select(F.col("tests").alias("guess")).crossJoin(cost.tests(m, 1, "point"))
+    return both.select((F.abs(F.col("guess") / F.col("tests") - 1) < 0.02).alias("close"))
+
+
 def tests_largest(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Both searches' tests of the largest mesh, a million elements, whose sites come from order lines."""
     n = 716 if spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() >= 500_000 else 179
@@ -234,6 +259,15 @@ def index_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def pairs_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """True overlaps that one search finds and the other does not."""
+    m = mesh_of(spark, sf_dir, TOY)
+    p, w = grid_points(m, 1), 4 * m.s
+    a, b = grid.hits(grid.candidates_by_element(p, m, w), w), grid.hits(grid.candidates_by_point(p, m, w), w, by="point")
+    only = a.exceptAll(b).select(F.lit("element").alias("only")).unionByName(b.exceptAll(a).select(F.lit("point").alias("only")))
+    return only.agg(F.count("*").alias("differ")).crossJoin(a.agg(F.count("*").alias("hits")))
+
+
 def search_region(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The cells that the first grid point and the first element look into, and what they hold."""
     m = mesh_of(spark, sf_dir)
@@ -471,6 +505,13 @@ def patch_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def heaviest_patches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A report: the five patches of sixteen with most tests on the graded mesh."""
+    m = mesh_of(spark, sf_dir, None, "HV")
+    t = grid.count_tests(m, grid_points(m, 1), 4 * m.s, "element").withColumnRenamed("id", "eid").join(patches.bisect(m.elements, 16), "eid")
+    return t.groupBy("patch").agg(F.sum("tests").cast("long").alias("tests")).orderBy(F.desc("tests"), "patch").limit(5)
+
+
 # ---- accuracy, operator, stencils ----
 
 
@@ -655,6 +696,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "mesh_elements": mesh_elements,
         "mesh_stats_lv": mesh_stats("LV"),
         "mesh_stats_hv": mesh_stats("HV"),
+        "edge_quantiles_lv": edge_quantiles("LV"),
+        "edge_quantiles_hv": edge_quantiles("HV"),
         "mesh_check": mesh_check,
         "delaunay_violations": delaunay_violations,
         "delaunay_tiles_agree": delaunay_tiles_agree,
@@ -664,12 +707,15 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "tests_point_major": tests_of("point"),
         "tests_element_major": tests_of("element"),
         "tests_ratio": tests_ratio,
+        "tests_growth": tests_growth,
+        "tests_sampled": tests_sampled,
         "tests_largest": tests_largest,
         "tests_pivot": tests_pivot,
         "metrics_cube": metrics_cube,
         "halo_stats": halo_stats,
         "hits_true": hits_true,
         "index_agreement": index_agreement,
+        "pairs_agree": pairs_agree,
         "search_region": search_region,
         "cell_size_sweep": cell_size_sweep,
         "clip_area": clip_area,
@@ -701,6 +747,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "reduce_two_stage": _filtered("element", LINEAR, 1, stages=2),
         "reduce_by_owner": _filtered("element", LINEAR, 1, reduce_by="owner"),
         "pipelined_filter": _filtered("pipelined", LINEAR, 1, patches=4),
+        "heaviest_patches": heaviest_patches,
         "strided_balance": strided_balance,
         "error_norms": error_norms,
         "edge_jumps": edge_jumps,
