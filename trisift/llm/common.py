@@ -3,6 +3,7 @@ the word count of a text, connected components."""
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -11,6 +12,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_TRIM = getattr(ctypes.CDLL(None), "malloc_trim", None)
+
 #: A word is a run of anything but these ASCII white-space characters.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -49,6 +52,14 @@ def n_words(text: Column) -> Column:
     return F.regexp_count(text, F.lit(WORD)).cast("long")
 
 
+def give_back() -> None:
+    """Returns what Arrow's and the C library's allocators keep for later to the system: executors share
+    their memory between the JVM and several Python workers."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
 def arrow_map(df: DataFrame, f: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
     """Applies f to every Arrow batch of df."""
 
@@ -56,6 +67,7 @@ def arrow_map(df: DataFrame, f: Callable[[pa.RecordBatch], Iterator[pa.RecordBat
         for batch in batches:
             if batch.num_rows:
                 yield from f(batch)
+            give_back()
 
     return df.mapInArrow(run, schema)
 

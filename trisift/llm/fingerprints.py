@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
+from .common import give_back
 
 BINS, BITS = 512, 4
 _EMPTY = np.uint32(0xFFFFFFFF)
@@ -113,6 +114,7 @@ def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if held >= tv.PIECE // 2 and len(rows) > 1:
                 yield _piece(rows)
                 rows, held = rows[-1:], len(rows[-1][1])
+        give_back()
     if len(rows) > 1:
         yield _piece(rows)
 

@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import arrow_map, components, without, written
+from .common import arrow_map, components, give_back, without, written
 
 THRESHOLD = 0.8
 BANDS, ROWS = 40, 4
@@ -130,6 +130,7 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: list[str], most_rows: int =
         cut = int(np.searchsorted(code, code[-1])) if len(code) else 0
         if cut:
             yield table.slice(0, cut)
+            give_back()
             held = table.slice(cut).combine_chunks().to_batches()
         else:
             held = table.to_batches()

@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, written
+from .common import arrow_map, give_back, written
 
 THRESHOLD, MIN_PAGES, ATTENUATION = 0.3, 5, 0.9
 BROADCAST_HASHES, SALT_PAGES = 500_000, 20_000
@@ -261,6 +261,7 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 total[host, p, h, True, above] += 1
             if len(total) > 50_000:
                 yield out()
+        give_back()
     if total:
         yield out()
 
