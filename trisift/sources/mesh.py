@@ -167,6 +167,8 @@ def mesh_class(spark: SparkSession, sf_dir: str, n: int | None = None, variance:
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select("o_orderkey", "o_totalprice", "o_orderdate", "o_custkey")
     n = n or lattice_size(orders)
     sites = order_sites(orders, n)
+    if sites.count() < n * n:
+        raise ValueError(f"the table has fewer than the {n * n} orders that a lattice of {n} needs")
     return build(graded(sites, n, beta) if variance == "HV" else sites, n, repair=repair)
 
 
