@@ -85,7 +85,9 @@ def partials_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(),
     p = p.withColumns({"cell_x": F.floor(F.col("x") / c).cast("int"), "cell_y": F.floor(F.col("y") / c).cast("int")})
     seen = p.join(coverage(elements, st.search / 2 + ce, c), ["cell_x", "cell_y"]).select("patch", "pid", "x", "y")
     seen = seen.withColumnRenamed("patch", "tile")
-    return owned.select("patch", "eid", *FLAT, "coef").groupBy("patch").cogroup(seen.groupBy("tile")).applyInPandas(_run(st, "element", ce), PARTIAL)
+    # a number of partitions asked for is kept: adaptive execution would pack tiles by bytes, not by work
+    owned, seen = owned.select("patch", "eid", *FLAT, "coef").repartition(cfg.patches, "patch"), seen.repartition(cfg.patches, "tile")
+    return owned.groupBy("patch").cogroup(seen.groupBy("tile")).applyInPandas(_run(st, "element", ce), PARTIAL)
 
 
 def partials_point_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), points: DataFrame | None = None, patches: DataFrame | None = None) -> DataFrame:
@@ -111,7 +113,8 @@ def partials_point_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), p
     e = e.select("eid", *moved, "coef", F.floor((F.col("mx") + F.col("shift_x")) / c).cast("int").alias("cell_x"), F.floor((F.col("my") + F.col("shift_y")) / c).cast("int").alias("cell_y"))
     seen = e.join(cover, ["cell_x", "cell_y"]).select("patch", "eid", *FLAT, "coef")
     seen = seen.withColumnRenamed("patch", "tile")
-    return seen.groupBy("tile").cogroup(owned.select("patch", "pid", "x", "y").groupBy("patch")).applyInPandas(_run(st, "point", cp), PARTIAL)
+    seen, owned = seen.repartition(cfg.patches, "tile"), owned.select("patch", "pid", "x", "y").repartition(cfg.patches, "patch")
+    return seen.groupBy("tile").cogroup(owned.groupBy("patch")).applyInPandas(_run(st, "point", cp), PARTIAL)
 
 
 def filter_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), points: DataFrame | None = None, patches: DataFrame | None = None, cores: int = 4) -> DataFrame:
