@@ -53,6 +53,11 @@ def _orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/orders.parquet")
 
 
+def whole_mesh(spark: SparkSession, sf_dir: str, variance: str = "LV") -> Mesh:
+    """The mesh of all orders that fill a square."""
+    return mesh_of(spark, sf_dir, meshes.whole_lattice(_orders(spark, sf_dir)), variance)
+
+
 # ---- kernel ----
 
 
@@ -122,14 +127,14 @@ def edge_quantiles(variance: str):
 
 def mesh_check(spark: SparkSession, sf_dir: str) -> DataFrame:
     o = _orders(spark, sf_dir)
-    n = meshes.lattice_size(o)
+    n = meshes.whole_lattice(o)
     return stats.mesh_check(meshes.split_quads(meshes.order_sites(o, n), n, ids=True), n, n * n)
 
 
 def delaunay_violations(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The graded mesh before and after its repair."""
     o = _orders(spark, sf_dir)
-    n = meshes.lattice_size(o)
+    n = meshes.whole_lattice(o)
     e = meshes.split_quads(meshes.graded(meshes.order_sites(o, n), n), n, ids=True)
     before = delaunay.bad_edges(e, n).agg(F.count("*").alias("c")).select((F.col("c") > 0).alias("had_any"))
     after = delaunay.bad_edges(delaunay.repair_flips(e, n), n).agg(F.count("*").alias("violations"))
@@ -140,7 +145,7 @@ def delaunay_tiles_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Triangles of the sites' tile-wise triangulation, well inside the square, that the mesh lacks; and how
     many there are."""
     o = _orders(spark, sf_dir)
-    n = meshes.lattice_size(o)
+    n = meshes.whole_lattice(o)
     sites = meshes.order_sites(o, n)
     tri = delaunay.delaunay_tiles(sites.select(F.col("key").alias("id"), (F.col("gx") / float(n * 1024)).alias("x"), (F.col("gy") / float(n * 1024)).alias("y")), 0.25, 4.0 / n)
     far = lambda c: (F.col(c) > 0.1) & (F.col(c) < 0.9)
@@ -214,15 +219,16 @@ def tests_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def tests_sampled(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Point-major tests estimated from a fifth of the points: whether within two hundredths of the count."""
-    m = mesh_of(spark, sf_dir)
+    m = whole_mesh(spark, sf_dir)
     both = cost.estimate_tests(m, 1, 0.2).select(F.col("tests").alias("guess")).crossJoin(cost.tests(m, 1, "point"))
     return both.select((F.abs(F.col("guess") / F.col("tests") - 1) < 0.02).alias("close"))
 
 
 def tests_largest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Both searches' tests of the largest mesh, a million elements, whose sites come from order lines."""
-    n = 716 if spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() >= 500_000 else 179
-    m = meshes.build(meshes.line_sites(spark.read.parquet(f"{sf_dir}/lineitem.parquet"), n), n)
+    """Both searches' tests of the largest mesh, whose sites come from all order lines."""
+    lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
+    n = meshes.line_lattice(lines)
+    m = meshes.build(meshes.line_sites(lines, n), n)
     a, b = (cost.tests(m, 1, side).withColumnRenamed("tests", f"{side}_tests") for side in ("point", "element"))
     return a.crossJoin(b).select(F.lit(2 * n * n).cast("long").alias("elements"), "point_tests", "element_tests")
 
@@ -361,7 +367,7 @@ def _filtered(order: str, terms: dict, degree: int, n: int | None = None, inside
 
 def filter_smooth(order: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        m = mesh_of(spark, sf_dir)
+        m = whole_mesh(spark, sf_dir)
         f = evaluate.filter_element_major if order == "element" else evaluate.filter_point_major
         return f(m, stats.project(m, smooth, 1)).select("pid", scaled(F.col("v")).alias("v_e6"))
 
@@ -431,7 +437,7 @@ def work_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     for linear fields."""
     out = None
     for v in ("LV", "HV"):
-        m = mesh_of(spark, sf_dir, None, v)
+        m = whole_mesh(spark, sf_dir, v)
         modes = stats.polynomial_modes(m, CONSTANT, 1)
         for order, f in (("element", evaluate.partials_element_major), ("point", evaluate.partials_point_major)):
             row = f(m, modes).agg(F.sum("tests").alias("tests"), F.sum("hits").alias("hits"), F.sum("pieces").alias("pieces"), F.sum("flops").alias("flops")).select(F.lit(v).alias("variance"), F.lit(order).alias("side"), "tests", "hits", "pieces", "flops")

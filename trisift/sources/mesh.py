@@ -8,6 +8,7 @@ shifted by whole periods so that the centroid lies in [0, 1), and the same as do
 from __future__ import annotations
 
 from dataclasses import dataclass
+from math import isqrt
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -47,10 +48,13 @@ def order_sites(orders: DataFrame, n: int) -> DataFrame:
     return orders.where(F.col("o_orderkey") < n * n).select(key.alias("key"), jx.cast("long").alias("jx"), jy.cast("long").alias("jy")).transform(lambda d: lattice(d, n))
 
 
+def line_site() -> Column:
+    return (F.col("l_orderkey") * 7 + F.col("l_linenumber") - 1).cast("long")
+
+
 def line_sites(lineitem: DataFrame, n: int) -> DataFrame:
     """The same of an n x n lattice from order lines, for the largest class; a site without lines stays put."""
-    site = (F.col("l_orderkey") * 7 + F.col("l_linenumber") - 1).cast("long").alias("key")
-    own = lineitem.select(site, cents("l_extendedprice").alias("v"), F.col("l_partkey").cast("long").alias("w")).where(F.col("key") < n * n).groupBy("key").agg(F.sum("v").alias("v"), F.sum("w").alias("w"))
+    own = lineitem.select(line_site().alias("key"), cents("l_extendedprice").alias("v"), F.col("l_partkey").cast("long").alias("w")).where(F.col("key") < n * n).groupBy("key").agg(F.sum("v").alias("v"), F.sum("w").alias("w"))
     every = lineitem.sparkSession.range(n * n).select(F.col("id").alias("key"))
     jx, jy = (F.coalesce(F.pmod(F.col(c), F.lit(512)) - 256, F.lit(0)).cast("long") for c in ("v", "w"))
     return every.join(own, "key", "left").select("key", jx.alias("jx"), jy.alias("jy")).transform(lambda d: lattice(d, n))
@@ -151,6 +155,17 @@ def lattice_size(orders: DataFrame) -> int:
     return 90 if rows >= 100_000 else 45 if rows >= 10_000 else 38
 
 
+def whole_lattice(orders: DataFrame) -> int:
+    """Size of the largest square lattice that the table of orders fills, whatever its size."""
+    return isqrt(orders.count())
+
+
+def line_lattice(lineitem: DataFrame) -> int:
+    """Size of the smallest square lattice on which every order line has a site."""
+    most = lineitem.agg(F.max(line_site())).first()[0]
+    return 1 if most is None else isqrt(most) + 1
+
+
 def build(sites: DataFrame, n: int, periodic: bool = True, repair: bool = False) -> Mesh:
     elements = split_quads(sites, n, periodic, ids=repair)
     if repair:
