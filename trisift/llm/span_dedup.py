@@ -6,8 +6,11 @@ marks are found as well).
 A span is a run of consecutive sentences: at least SENTENCES of them with at least WORDS words, or fewer
 ones with at least LONG_WORDS words. For each sentence the shortest span that starts with it and the
 shortest that ends with it are hashed (96 bits over their words; white space doesn't matter) and joined
-over all documents. A span's first place is the document of the least id that has it, and the first of
-its places there; sentences covered by a span anywhere else are removed.
+over all documents. Besides, of any RUN words in a row the LONG_WORDS of least hash are a span, wherever
+sentences begin and end: a passage of RUN words or more holds the same such span in all its places, and
+one in each RUN of its words, so that at most RUN - LONG_WORDS - 1 words at each of its ends stay.
+A span's first place is the document of the least id that has it, and the first of
+its places there; words covered by a span anywhere else are removed.
 
 The spans are shuffled twice, as four numbers each; they are counted before the first shuffle, and the
 second is an equi-join whose hot keys Spark splits. Texts never travel with their spans: a document gets
@@ -33,6 +36,8 @@ from .common import arrow_map, written
 SENTENCES, WORDS, LONG_WORDS = 3, 25, 40
 #: Of the words of a sentence above LONG_WORDS one in so many ends a piece.
 CUT = 6
+#: Words in a row that hold at least one span wherever they start.
+RUN = 50
 
 _MARK = np.zeros(256, bool)
 _MARK[[ord("."), ord("!"), ord("?")]] = True
@@ -67,7 +72,7 @@ def sentences(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
 
 
 def spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(first sentence, last sentence, hash, further hash, row) of all spans, by row and first sentence."""
+    """(first word, word after the last, hash, further hash, row) of all spans, by row and first word."""
     starts, ends, wo = tv.word_spans(data, offsets)
     sw, so, _ = sentences(data, offsets)
     n = len(sw) - 1
@@ -80,16 +85,33 @@ def spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     e = np.minimum(np.maximum(s + SENTENCES - 1, np.searchsorted(sw[1:], sw[:-1] + WORDS)), np.searchsorted(sw[1:], sw[:-1] + LONG_WORDS))
     b = np.maximum(np.minimum(s - SENTENCES + 1, np.searchsorted(sw[:-1], sw[1:] - WORDS, "right") - 1), np.searchsorted(sw[:-1], sw[1:] - LONG_WORDS, "right") - 1)
     fits, fits_back = e < so[1:][row], b >= so[:-1][row]
-    code = np.unique(np.concatenate([(s[fits] << 32) | e[fits], (b[fits_back] << 32) | s[fits_back]]))
-    first, last = code >> 32, code & 0xFFFFFFFF
     w = tv.span_hashes(data, starts, ends)
     up, down = tv.powers(len(w))
-    out = []
+    runs = []
     for turn in (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)):
         run = np.zeros(len(w) + 1, np.uint64)
         np.cumsum(tv.mix(w + turn) * up[: len(w)], out=run[1:])
-        out.append(tv.mix((run[sw[last + 1]] - run[sw[first]]) * down[sw[first]]))
-    return first, last, out[0].view(np.int64), (out[1] >> np.uint64(32)).astype(np.uint32).view(np.int32), row[first]
+        runs.append(run)
+    chosen = _least(runs[0], down, wo)
+    code = np.unique(np.concatenate([(sw[s[fits]] << 32) | sw[e[fits] + 1], (sw[b[fits_back]] << 32) | sw[s[fits_back] + 1], (chosen << 32) | (chosen + LONG_WORDS)]))
+    first, after = code >> 32, code & 0xFFFFFFFF
+    out = [tv.mix((run[after] - run[first]) * down[first]) for run in runs]
+    return first, after, out[0].view(np.int64), (out[1] >> np.uint64(32)).astype(np.uint32).view(np.int32), np.searchsorted(wo, first, "right") - 1
+
+
+def _least(run: np.ndarray, down: np.ndarray, wo: np.ndarray) -> np.ndarray:
+    """First words of the LONG_WORDS of least hash (the first of equals) in each RUN words of a row."""
+    if len(run) <= RUN:
+        return np.empty(0, np.int64)
+    h = tv.mix((run[LONG_WORDS:] - run[:-LONG_WORDS]) * down[: len(run) - LONG_WORDS])
+    at = np.arange(len(run) - RUN)
+    at = at[at + RUN <= np.repeat(wo[1:], np.diff(wo))[: len(at)]]
+    least, best = at.copy(), h[at]
+    for k in range(1, RUN - LONG_WORDS + 1):
+        other = h[at + k]
+        less = other < best
+        best[less], least[less] = other[less], at[less] + k
+    return np.unique(least)
 
 
 def _pieces(b: pa.RecordBatch) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
@@ -113,9 +135,10 @@ def _emit(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
 def _remove(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
     removals = b["later"].to_pylist()
     for i, j, data, offsets in _pieces(b):
-        first, last, h, _, row = spans(data, offsets)
-        sw, so, at = sentences(data, offsets)
-        covered = np.zeros(len(sw), np.int64)
+        first, after, h, _, row = spans(data, offsets)
+        starts, _, wo = tv.word_spans(data, offsets)
+        sw, so, _ = sentences(data, offsets)
+        covered = np.zeros(len(starts) + 1, np.int64)
         # later places in the same document
         order = np.lexsort((first, h, row))
         again = np.zeros(len(h), bool)
@@ -126,20 +149,25 @@ def _remove(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
                 x, y = bounds[k - i], bounds[k - i + 1]
                 again[x:y] |= np.isin(h[x:y], np.array(removals[k], np.int64))
         np.add.at(covered, first[again], 1)
-        np.subtract.at(covered, last[again] + 1, 1)
+        np.subtract.at(covered, after[again], 1)
         gone = np.cumsum(covered)[:-1] > 0
         raw, texts, count = data.tobytes(), [], np.diff(so)
         for k in range(j - i):
-            x, y = so[k], so[k + 1]
+            x, y = wo[k], wo[k + 1]
             if not b["text"][i + k].is_valid:
                 texts.append(None)
             elif not gone[x:y].any():
                 texts.append(raw[offsets[k] : offsets[k + 1]].decode())
             else:
-                ends = np.append(at[x + 1 : y], offsets[k + 1])
-                parts = [raw[offsets[k] : at[x]]] + [raw[p:q] for p, q, z in zip(at[x:y], ends, gone[x:y], strict=True) if not z]
+                # what stays: before the first word, then runs of words that are not covered
+                edges = np.flatnonzero(np.diff(np.concatenate([[True], gone[x:y], [True]])))
+                at = np.append(starts[x:y], offsets[k + 1])[edges]
+                parts = [raw[offsets[k] : starts[x]]] + [raw[p:q] for p, q in zip(at[::2], at[1::2], strict=True)]
                 texts.append(b"".join(parts).decode().rstrip())
-        n = np.add.reduceat(np.append(gone, False).astype(np.int64), so[:-1]) * (count > 0) if len(count) else count
+        # sentences of which no word stays
+        left = np.concatenate([[0], np.cumsum(~gone)])
+        whole = left[sw[1:]] == left[sw[:-1]]
+        n = np.add.reduceat(np.append(whole, False).astype(np.int64), so[:-1]) * (count > 0) if len(count) else count
         yield pa.record_batch([b["doc_id"].slice(i, j - i), pa.array(texts, pa.string()), pa.array(count.astype(np.int64)), pa.array(np.asarray(n, np.int64))], names=["doc_id", "text", "n_sentences", "n_removed"])
 
 
@@ -147,7 +175,8 @@ CLEANED = "doc_id long, text string, n_sentences long, n_removed long"
 
 
 def span_dedup(docs: DataFrame) -> DataFrame:
-    """(doc_id, text, n_sentences, n_removed): each row's text without the sentences that repeat."""
+    """(doc_id, text, n_sentences, n_removed): each row's text without the words that repeat, and the
+    sentences that went whole."""
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     found = arrow_map(base.where("text IS NOT NULL"), _emit, "h long, g int, doc_id long")
     low = F.lit(-(1 << 63))
