@@ -2,9 +2,11 @@
 
 import random
 
+import numpy as np
+
 from tests.llm.fixtures import frame
-from tests.llm.test_results import sentence, words
-from trisift.llm import span_dedup
+from tests.llm.test_results import SF, sentence, words
+from trisift.llm import language, merge_dropout, span_dedup, style_tree
 
 # ---- 8 spans ----
 
@@ -32,3 +34,21 @@ def test_passages_of_over_50_words_go_wherever_they_start(spark):
         else:
             assert stays <= 2 * (span_dedup.RUN - span_dedup.LONG_WORDS)
             assert [w for w in got[i] if w not in p] == [w for w in text.split() if w not in p]
+
+
+# ---- language, in the pipeline ----
+
+
+def test_letters_in_no_language_go_and_clean_documents_stay(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rng = random.Random(7)
+    noise = [" ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6)) for _ in range(60)), "漢字仮名交じり文です。" * 10, "это русский текст о погоде " * 5, "1 2 3 ..."]
+    first = docs.agg({"doc_id": "max"}).first()[0] + 1
+    odd = spark.createDataFrame([(first + i, t, None, "s", len(t)) for i, t in enumerate(noise)], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = language.in_a_language(docs.select("doc_id", "text", "lang", "source", "n_chars").unionByName(odd))
+    assert {r[0] for r in kept.select("doc_id").collect()} == {r[0] for r in docs.select("doc_id").collect()}
+
+
+def test_without_a_model_letters_stay(spark):
+    rows = spark.createDataFrame([(1, "some text", None), (2, "123", None), (3, None, None)], "doc_id long, text string, lang string")
+    assert [r["doc_id"] for r in language.in_a_language(rows).collect()] == [1]

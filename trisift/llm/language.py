@@ -33,6 +33,9 @@ ROUNDS = 8
 MOST_LANGUAGES = 3
 PENALTY = 4.0
 SMOOTH = 0.1
+#: Mean log likelihood of a trigram, over that of a background in which all buckets are alike, below which a
+#: text is in no language of the model. (A model of very few texts comes close to the background.)
+EVIDENCE = -0.5
 HOLD_OUT = 5
 
 _LOWER = np.arange(256, dtype=np.uint32)
@@ -86,16 +89,22 @@ class Model:
 
     def mixtures(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(rows x languages proportions, 0 outside the chosen set; trigrams of each row)."""
+        return self.fitted(texts)[:2]
+
+    def fitted(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """mixtures, and the evidence for them: the mean log likelihood of a row's trigrams over the
+        background's (0 without trigrams)."""
         data, offsets = tv.buffers(texts)
-        out, seen = [], []
+        out, seen, fits = [], [], []
         for i, j in tv.pieces(offsets):
             part = offsets[i : j + 1]
-            p, n = self._fit(*self.units(data[part[0] : part[-1]], part - part[0]))
+            p, n, fit = self._fit(*self.units(data[part[0] : part[-1]], part - part[0]))
             out.append(p)
             seen.append(n)
-        return np.concatenate(out), np.concatenate(seen)
+            fits.append(np.where(n > 0, fit / np.maximum(n, 1) + np.log(BUCKETS), 0.0))
+        return np.concatenate(out), np.concatenate(seen), np.concatenate(fits)
 
-    def _fit(self, ll: np.ndarray, uo: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def _fit(self, ll: np.ndarray, uo: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         rows, langs = len(uo) - 1, len(self.languages)
         doc, grams = tv.row_of(uo), tv.reduce_rows(np.add, n.astype(np.int64), uo, 0)
         top = ll.max(1, keepdims=True) if len(ll) else ll
@@ -116,16 +125,16 @@ class Model:
         everything, _ = em(np.ones((rows, langs)))
         order = np.argsort(-everything, axis=1, kind="stable")
         units = np.log1p(np.diff(uo))
-        best, chosen = np.full(rows, -np.inf), np.zeros((rows, langs))
+        best, chosen, likely = np.full(rows, -np.inf), np.zeros((rows, langs)), np.zeros(rows)
         for k in range(1, min(langs, MOST_LANGUAGES) + 1):
             allowed = np.zeros((rows, langs))
             np.put_along_axis(allowed, order[:, :k], 1.0, 1)
             share, fit = em(allowed)
             value = 2 * fit - PENALTY * k * units
             better = value > best + 1e-9
-            best[better], chosen[better] = value[better], share[better]
+            best[better], chosen[better], likely[better] = value[better], share[better], fit[better]
         chosen[grams == 0] = 1 / langs
-        return chosen, grams
+        return chosen, grams, likely
 
 
 def learn(docs: DataFrame, sample: int = SAMPLE) -> Model | None:
@@ -190,7 +199,16 @@ def op7(docs: DataFrame) -> DataFrame:
     return identify(docs, learn(docs.where(~held_out())))
 
 
-def in_a_language(docs: DataFrame) -> DataFrame:
-    """docs without those that are in no language; the columns stay. (A model tells only which language
-    a text is in; what has letters is in one.)"""
-    return without(docs, identify(docs, learn(docs.where(~held_out()))).where("lang_pred = 'und'"))
+def in_a_language(docs: DataFrame, least: float = EVIDENCE) -> DataFrame:
+    """docs without those that are in no language: without a letter, or less likely under their own mixture
+    than under the background. The columns stay. Without a model what has letters stays."""
+    model = learn(docs.where(~held_out()))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)).alias("letter"))
+    if model is None:
+        return without(docs, rows.where("NOT letter"))
+
+    def reject(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        gone = ~b["letter"].to_numpy(zero_copy_only=False) | (model.fitted(b["text"])[2] < least)
+        yield pa.record_batch([b["doc_id"].filter(pa.array(gone))], names=["doc_id"])
+
+    return without(docs, arrow_map(rows, reject, "doc_id long"))
