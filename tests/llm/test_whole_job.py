@@ -36,6 +36,21 @@ def test_passages_of_over_50_words_go_wherever_they_start(spark):
             assert [w for w in got[i] if w not in p] == [w for w in text.split() if w not in p]
 
 
+# ---- 2 main text ----
+
+
+def test_deep_boilerplate_goes(spark):
+    page = "<body>" + "<div>" * 60 + "<section>Same line on all pages</section><section><p>Story {i} told once</p></section>"
+    pages = spark.createDataFrame([(i, "//deep.example", page.format(i=i)) for i in range(20)], "page_id long, url string, html string")
+    assert {r["page_id"]: r["text"] for r in style_tree.extract(pages).collect()} == {i: f"Story {i} told once" for i in range(20)}
+
+
+def test_very_deep_pages_take_little():
+    blocks, styles = style_tree.read("<body>" + "<div>" * 5000 + "deep")
+    assert style_tree.main_text(blocks, frozenset([1])) == "deep" and len(list(style_tree._chain(blocks[0].paths))) > 5000
+    assert style_tree.main_text(blocks, frozenset([list(style_tree._chain(blocks[0].paths))[100]])) == ""
+
+
 # ---- language, in the pipeline ----
 
 

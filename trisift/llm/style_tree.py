@@ -39,6 +39,8 @@ from .common import arrow_map, give_back, written
 
 THRESHOLD, MIN_PAGES, ATTENUATION = 0.3, 5, 0.9
 BROADCAST_HASHES, SALT_PAGES = 500_000, 20_000
+#: Paths above contents that a task holds before it sends its counts.
+MOST_ABOVE = 2_000_000
 
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)(>)|<[a-zA-Z/][^>]*(?:>|\Z)|<[!?][^>]*(?:>|\Z)""", re.S)
 _ATTRIBUTE = re.compile(r"""([^\s=/"'>]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""")
@@ -149,14 +151,21 @@ def _hash(*parts: str) -> int:
 
 
 class Block:
-    """Text between two block boundaries, with where it stands."""
+    """Text between two block boundaries, with where it stands; paths: its path and those above, linked."""
 
     __slots__ = ("text", "path", "paths", "out", "main", "prose", "links")
 
-    def __init__(self, text: str, path: int, paths: tuple[int, ...], out: bool, main: bool, prose: bool, links: float):
+    def __init__(self, text: str, path: int, paths: tuple, out: bool, main: bool, prose: bool, links: float):
         self.text, self.path, self.paths, self.out, self.main, self.prose, self.links = text, path, paths, out, main, prose, links
 
 
+def _chain(paths: tuple | None) -> Iterator[int]:
+    """The linked paths from a block's own upwards."""
+    while paths:
+        yield paths[0]
+        paths = paths[1]
+
+
 def _has(node: Node, test) -> bool:
     todo = [node]
     while todo:
@@ -184,7 +193,7 @@ def read(text: str) -> tuple[list[Block], dict[int, int]]:
     styles: dict[int, int] = {}
     buffer: list[tuple[str, bool]] = []
 
-    def flush(path: int, paths: tuple[int, ...], out: bool, main: bool, prose: bool) -> None:
+    def flush(path: int, paths: tuple, out: bool, main: bool, prose: bool) -> None:
         if buffer:
             joined = " ".join(entities.unescape("".join([t for t, _ in buffer])).split())
             if joined:
@@ -196,7 +205,8 @@ def read(text: str) -> tuple[list[Block], dict[int, int]]:
     root = parse(text)
     free = _free_main(root)
     path = _hash("#root")
-    todo: list[tuple] = [("in", root, path, (path,), False, False, False, False)]
+    top = (path, None)
+    todo: list[tuple] = [("in", root, path, top, False, False, False, False)]
     while todo:
         what, node, path, paths, out, main, prose, linked = todo.pop()
         if what == "text":
@@ -226,7 +236,7 @@ def read(text: str) -> tuple[list[Block], dict[int, int]]:
                         # a page's header goes; an article's own, with its heading, is part of it
                         gone = gone or not (main and _has(c, lambda n: n.tag in ("h1", "h2", "h3", "h4", "h5", "h6")))
                     below = _hash(str(path), c.kind)
-                    inner = paths if len(paths) > 40 else (*paths, below)
+                    inner = (below, paths)
                     later.append(("flush", None, path, paths, out, main, prose, linked))
                     if c.tag not in _RAW and c.tag not in _VOID:
                         in_main, is_prose = main or c.main, c.tag in _PROSE
@@ -244,6 +254,7 @@ def host_of(url: Column) -> Column:
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(host, path, feature, content, above, n): styles (content false) and contents of undecided paths."""
     total: Counter = Counter()
+    held = 0
 
     def out() -> pa.RecordBatch:
         keys = list(total)
@@ -255,12 +266,23 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for host, page in zip(b["host"].to_pylist(), b["html"], strict=True):
             blocks, styles = read(page.as_py() or "")
             open_ = [x for x in blocks if not x.out and not (x.main and x.prose)]
-            for p in {p for x in open_ for p in x.paths}:
-                total[host, p, styles.get(p, 0), False, ()] += 1
-            for p, h, above in {(x.path, _hash(x.text), x.paths) for x in open_}:
-                total[host, p, h, True, above] += 1
-            if len(total) > 50_000:
-                yield out()
+            seen: set = set()
+            for x in open_:
+                for p in _chain(x.paths):
+                    if p in seen:
+                        break  # what is above a path is always the same
+                    seen.add(p)
+                    total[host, p, styles.get(p, 0), False, ()] += 1
+            for x in open_:
+                key = x.path, _hash(x.text)
+                if key not in seen:
+                    seen.add(key)
+                    above = tuple(_chain(x.paths))
+                    total[host, *key, True, above] += 1
+                    held += len(above)
+                if len(total) > 50_000 or held > MOST_ABOVE:
+                    yield out()
+                    held = 0
         give_back()
     if total:
         yield out()
@@ -303,6 +325,20 @@ def main_text(blocks: list[Block], low: frozenset[int] | None) -> str:
     """The blocks that stay, joined by a space. low: what the host's tree condemns; None: it is too small."""
     marked = any(b.main and not b.out for b in blocks)
     keep = []
+    known: dict[int, bool] = {}
+
+    def falls(paths: tuple) -> bool:
+        """Whether a path or one above it is condemned; each path is looked at once."""
+        new, bad = [], False
+        for p in _chain(paths):
+            if p in known:
+                bad = known[p]
+                break
+            new.append(p)
+        for p in reversed(new):
+            bad = known[p] = bad or p in low
+        return bad
+
     for b in blocks:
         if b.out or (marked and not b.main):
             continue
@@ -311,7 +347,7 @@ def main_text(blocks: list[Block], low: frozenset[int] | None) -> str:
         elif low is None:
             if marked or b.links <= 0.5:
                 keep.append(b.text)
-        elif not (low and (any(p in low for p in b.paths) or _two(b.path, _hash(b.text)) in low)):
+        elif not (low and (falls(b.paths) or _two(b.path, _hash(b.text)) in low)):
             keep.append(b.text)
     return " ".join(keep)
 
