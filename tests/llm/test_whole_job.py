@@ -51,6 +51,25 @@ def test_very_deep_pages_take_little():
     assert style_tree.main_text(blocks, frozenset([list(style_tree._chain(blocks[0].paths))[100]])) == ""
 
 
+# ---- 6 pieces ----
+
+
+def test_a_words_places_are_cut_apart():
+    model = merge_dropout.MergeModel()
+    ids, to = merge_dropout.encode(model, [" ".join(["international"] * 300)], np.zeros(1, np.int64))
+    text, forms, form = 0, set(), []
+    for i in ids.tolist():
+        piece = model.decode(np.array([i]))
+        if text and text % 13 == 0:
+            forms.add(tuple(form))
+            form, text = [], 0
+        form.append(i)
+        text += len(piece.strip())
+    assert len(forms) > 16
+    again = merge_dropout.encode(model, [" ".join(["international"] * 300)], np.zeros(1, np.int64))
+    assert np.array_equal(ids, again[0]) and np.array_equal(to, again[1])
+
+
 # ---- language, in the pipeline ----
 
 

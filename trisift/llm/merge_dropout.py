@@ -3,13 +3,13 @@
 The model's file gives pieces and scores; encoding is our own. A text gets a leading space; spaces become
 the model's space mark; symbols start as single characters, and the best-scored pair of neighbours
 (the leftmost of equals) merges until none can. Each candidate merge, told by where its two parts lie in
-which run of characters, is skipped if a hash keyed by the seed falls below `dropout`: the decision needs
-no state, so a repeated run gives the same pieces, and another seed (or another of the document variants)
-others. Characters that the model lacks, and the space mark itself as a character of the text, become
+which run of characters, is skipped if a hash keyed by the seed, the document and the run's place in it
+falls below `dropout`: the decision needs no state, so encoding a document again gives the same pieces,
+and another seed, document or place others. Characters that the model lacks, and the space mark itself as a character of the text, become
 their UTF-8 bytes' pieces, so every text decodes to itself.
 
 Runs of characters between which no piece reaches (before spaces, around unknown characters) are encoded
-once for each piece of a batch: all their agendas advance together in numpy, a merge of each per step; a
+each by itself (once for each piece of a batch without dropout, and if of one character): all their agendas advance together in numpy, a merge of each per step; a
 run longer than LONG symbols uses a heap.
 
 Defined cases: a null or empty text has no ids and decodes to the empty text; a null id has a variant of
@@ -31,7 +31,7 @@ from . import textvec as tv
 from .common import arrow_map
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-DROPOUT, SEED, VARIANTS = 0.1, 1, 16
+DROPOUT, SEED = 0.1, 1
 LONG = 400
 MARK = 0x2581
 _NONE = np.int64(1) << np.int64(62)
@@ -241,7 +241,9 @@ def encode(model: MergeModel, texts: list[str], variant: np.ndarray, seed: int =
     np.cumsum((points.astype(np.uint64) + np.uint64(1)) * up[: len(points)], out=poly[1:])
     key = tv.mix((poly[run_to[1:]] - poly[run_to[:-1]]) * down[run_to[:-1]])
     if dropout:
-        key = tv.mix(key + variant[text_of].astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93) + np.uint64(seed))
+        place = np.arange(len(first)) - np.searchsorted(text_of, np.arange(len(texts)))[text_of] + 1
+        own = np.diff(run_to) > 1
+        key[own] = tv.mix(key[own] + tv.mix(variant[text_of[own]].astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93) + place[own].astype(np.uint64)) + np.uint64(seed))
     kinds, example, of = np.unique(key, return_index=True, return_inverse=True)
     length = np.diff(run_to)[example]
     ko = np.concatenate([[0], np.cumsum(length)])
@@ -270,11 +272,11 @@ def encode(model: MergeModel, texts: list[str], variant: np.ndarray, seed: int =
 ENCODED = "doc_id long, n_tokens long, ids array<int>, lossless boolean"
 
 
-def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOUT, seed: int = SEED, variants: int = VARIANTS) -> DataFrame:
+def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOUT, seed: int = SEED) -> DataFrame:
     """(doc_id, n_tokens, ids, lossless): the pieces of each text and whether they decode to it. A
-    document's variant, a hash of its id, is one of `variants`."""
+    document's variant is a hash of its id."""
     model = MergeModel(path)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), F.pmod(F.xxhash64("doc_id"), F.lit(variants)).alias("variant"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("doc_id").alias("variant"))
 
     def run(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         _, offsets = tv.buffers(b["text"])
