@@ -11,7 +11,7 @@ def labels(spark, rows=((3, 1, 0), (3, 0, 0), (5, 0, 0), (6, 1, 0), (7, None, 1)
 
 
 OPERATORS = {
-    "line_dedup": lambda s, d: line_dedup.line_dedup(d, min_pages=2),
+    "line_dedup": lambda s, d: line_dedup.line_dedup(d),
     "near_join": lambda s, d: near_join.near_join(d),
     "quality": lambda s, d: quality.op4(d, labels(s)),
     "fingerprints": lambda s, d: fingerprints.fingerprint_documents(d),
@@ -59,7 +59,7 @@ def test_defined_results(spark):
     assert all(r["lossless"] for r in t.values()) and t[1]["n_tokens"] == t[2]["n_tokens"] == 0
     q = by_id(quality.op4(d, labels(spark)))
     assert all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.7) for r in q.values())
-    a = by_id(line_dedup.line_dedup(d, min_pages=2))
+    a = by_id(line_dedup.line_dedup(d))
     assert a[1]["text"] is None and a[1]["n_lines"] == 0 and a[10]["text"] == ROWS[11][1]
 
 

@@ -1,14 +1,15 @@
 """Exact de-duplication against a minimal perfect hash of historical digests.
 
-History is reduced to its distinct digests, each with the locator (id) of the row that won it. The
-digests are dealt into shards by their first bytes; each shard gets a minimal perfect hash: levels of
+History is reduced to its distinct digests, each with the locator (id) of the row that won it and its number
+of rows. The digests are dealt into shards by a hash; each shard gets a minimal perfect hash: levels of
 bit arrays in which a key rests where it alone fell, the rest going on to the next level, and a key's
-slot is its rank among the set bits. A slot holds the full digest and its winner's locator, so a lookup
-compares all bytes before it calls a row a repeat. What isn't a member is grouped apart.
+slot is its rank among the set bits. A slot holds the full digest, its winner's locator and its count, so a
+lookup compares all bytes before it calls a row a repeat. The other rows' digests are looked up in that index,
+which alone tells which of them repeat history; those that it doesn't hold are groups of their own.
 
 Defined cases: a null text counts as empty; equal ids with equal texts are copies of one another, one
 of which (any) carries kept = true only if it is the winner, so repeated rows with the winner's id are
-all kept; an empty table gives an empty result; further columns are not read.
+all kept (`deduplicated` keeps one of them); an empty table gives an empty result; further columns are not read.
 """
 
 from __future__ import annotations
@@ -19,11 +20,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import without, written
+from .common import keep_chosen, text_digest, with_groups, written
 
-INDEX = "shard long, n long, bits binary, level_bits array<long>, digests binary, locators array<long>"
-#: Slots of a shard, about; bounds what one task holds.
-SHARD_SLOTS = 200_000
+INDEX = "shard long, n long, bits binary, level_bits array<long>, digests binary, locators array<long>, counts array<long>"
+#: Slots, and digests looked up, of a shard, about; bounds what one task holds.
+SHARD_SLOTS = 50_000
 #: Bits of a level for each key that reaches it.
 GAMMA = 2
 
@@ -73,27 +74,25 @@ def _shard_of(digest: str, shards: int) -> Column:
     return F.pmod(F.xxhash64(digest), F.lit(shards))
 
 
-def build_index(history: DataFrame, digest: str = "digest", locator: str = "locator", shards: int | None = None) -> DataFrame:
-    """The index of history, rows (digest binary of 32 bytes, distinct; locator long): one row a shard."""
-    if shards is None:
-        shards = max(1, -(-history.count() // SHARD_SLOTS))
+def build_index(history: DataFrame, shards: int) -> DataFrame:
+    """The index of history, rows (digest binary of 32 bytes, distinct; locator, n long): one row a shard."""
 
     def build(pdf: pd.DataFrame) -> pd.DataFrame:
         keys = [bytes(x) for x in pdf["digest"]]
         bits, level_bits, slots = build_shard(keys)
         by_slot = np.empty(len(keys), np.int64)
         by_slot[slots] = np.arange(len(keys))
-        return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "n": [len(keys)], "bits": [np.packbits(bits).tobytes()], "level_bits": [level_bits], "digests": [b"".join(keys[i] for i in by_slot)], "locators": [pdf["locator"].to_numpy()[by_slot].tolist()]})
+        held = {k: [pdf[c].to_numpy()[by_slot].tolist()] for k, c in (("locators", "locator"), ("counts", "n"))}
+        return pd.DataFrame({"shard": [pdf["shard"].iloc[0]], "n": [len(keys)], "bits": [np.packbits(bits).tobytes()], "level_bits": [level_bits], "digests": [b"".join(keys[i] for i in by_slot)]} | held)
 
-    rows = history.select(F.col(digest).alias("digest"), F.col(locator).cast("long").alias("locator"))
-    return rows.withColumn("shard", _shard_of("digest", shards)).groupBy("shard").applyInPandas(build, INDEX)
+    return history.select("digest", "locator", "n").withColumn("shard", _shard_of("digest", shards)).groupBy("shard").applyInPandas(build, INDEX)
 
 
 def lookup(index: DataFrame, digests: DataFrame, shards: int) -> DataFrame:
-    """(digest, locator) of those of the distinct `digests` that are members, every one compared in full."""
+    """(digest, locator, old_n) of those of the distinct `digests` that are members, every one compared in full."""
 
     def probe(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        out: list[tuple[bytes, int]] = []
+        out: list[tuple[bytes, int, int]] = []
         if len(left) and len(right):
             row = left.iloc[0]
             level_bits = [int(x) for x in row["level_bits"]]
@@ -101,38 +100,59 @@ def lookup(index: DataFrame, digests: DataFrame, shards: int) -> DataFrame:
             keys, held = [bytes(x) for x in right["digest"]], row["digests"]
             for key, slot in zip(keys, find_slots(bits, level_bits, keys).tolist(), strict=True):
                 if slot >= 0 and held[32 * slot : 32 * slot + 32] == key:
-                    out.append((key, int(row["locators"][slot])))
-        return pd.DataFrame(out, columns=["digest", "locator"])
+                    out.append((key, int(row["locators"][slot]), int(row["counts"][slot])))
+        return pd.DataFrame(out, columns=["digest", "locator", "old_n"])
 
     asked = digests.select("digest").withColumn("shard", _shard_of("digest", shards))
-    return index.groupBy("shard").cogroup(asked.groupBy("shard")).applyInPandas(probe, "digest binary, locator long")
+    return index.groupBy("shard").cogroup(asked.groupBy("shard")).applyInPandas(probe, "digest binary, locator long, old_n long")
+
+
+def decide(docs: DataFrame, is_history: Column, text: str = "text", doc_id: str = "doc_id") -> tuple[DataFrame, DataFrame, int]:
+    """(rows: doc_id, digest, old; what became of each digest on each side: digest, old, keep_id, size; the
+    number of rows)."""
+    rows = written(docs.select(F.col(doc_id).cast("long").alias("doc_id"), text_digest(text).alias("digest"), is_history.alias("old")), "digests")
+    history = written(rows.where("old").groupBy("digest").agg(F.max("doc_id").alias("locator"), F.count("*").alias("n")), "history")
+    fresh = written(rows.where("NOT old").groupBy("digest").agg(F.max("doc_id").alias("new_id"), F.count("*").alias("new_n")), "fresh")
+    shards = max(1, -(-max(history.count(), fresh.count()) // SHARD_SLOTS))
+    index = written(build_index(history, shards), "index")
+    members = written(lookup(index, fresh, shards), "members")
+    # a repeat of history takes the locator that its slot holds; of a text that isn't in it the largest id stays
+    none = F.lit(0).cast("long")
+    new = fresh.join(members, "digest", "left").select("digest", F.lit(False).alias("old"), F.coalesce("locator", "new_id").alias("keep_id"), (F.col("new_n") + F.coalesce("old_n", none)).alias("size"))
+    met = fresh.join(members.select("digest"), "digest").select("digest", "new_n")
+    old = history.join(met, "digest", "left").select("digest", F.lit(True).alias("old"), F.col("locator").alias("keep_id"), (F.col("n") + F.coalesce("new_n", none)).alias("size"))
+    return rows, written(new.unionByName(old), "won"), rows.count()
 
 
 def exact_dedup(docs: DataFrame, is_history: Column, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """Finds the exact copies among docs, of which those rows where is_history holds are a corpus that
     came before the rest; every id of history must be above all others' for the row with the largest id
     to win everywhere. Returns (doc_id, keep_id, group_size, kept, text_sha256), one row for each row."""
-    rows = docs.select(F.col(doc_id).alias("doc_id"), F.unhex(F.sha2(F.coalesce(F.col(text), F.lit("")).cast("binary"), 256)).alias("digest"), is_history.alias("old"))
-    rows = written(rows, "digests")
-    groups = written(rows.groupBy("digest").agg(F.max(F.when(F.col("old"), F.col("doc_id"))).alias("old_id"), F.max(F.when(~F.col("old"), F.col("doc_id"))).alias("new_id"), F.count("*").alias("group_size")), "groups")
-    old = groups.where("old_id IS NOT NULL").select("digest", F.col("old_id").alias("locator"))
-    shards = max(1, -(-old.count() // SHARD_SLOTS))
-    index = written(build_index(old, shards=shards), "index")
-    members = lookup(index, groups.where("new_id IS NOT NULL"), shards)
-    # members take the locator that their slot holds; of the others, the largest id of their own group stays
-    won = groups.join(members, "digest", "left").select("digest", "group_size", F.coalesce("locator", "old_id", "new_id").alias("keep_id"))
-    return rows.join(won, "digest").select("doc_id", "keep_id", "group_size", F.coalesce(F.col("doc_id") == F.col("keep_id"), F.lit(False)).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
+    rows, won, total = decide(docs, is_history, text, doc_id)
+    met = with_groups(rows, won, ["digest", "old"], "size", total)
+    return met.select("doc_id", "keep_id", F.col("size").alias("group_size"), F.coalesce(F.col("doc_id") == F.col("keep_id"), F.lit(False)).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
+
+
+def upper_half(docs: DataFrame) -> Column:
+    """Whether a row's id is in the upper half of the range of ids; rows without one aren't."""
+    lo, hi = docs.agg(F.min("doc_id"), F.max("doc_id")).first()
+    return F.coalesce(F.col("doc_id") >= F.lit(0 if lo is None else (lo + hi + 1) // 2).cast("long"), F.lit(False))
 
 
 def op10(docs: DataFrame) -> DataFrame:
     """exact_dedup with the upper half of the range of ids as history."""
-    lo, hi = docs.agg(F.min("doc_id"), F.max("doc_id")).first()
-    return exact_dedup(docs, F.coalesce(F.col("doc_id") >= F.lit(0 if lo is None else (lo + hi + 1) // 2).cast("long"), F.lit(False)))
+    return exact_dedup(docs, upper_half(docs))
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
-    """docs without the rows that exact_dedup drops; the columns stay."""
-    return without(docs, op10(docs).where("NOT kept"))
+    """docs with one row of each text: the one that op10 keeps, or one of those where rows repeat its id; of a
+    text of which no row has an id any one. The columns stay."""
+    rows, won, total = decide(docs, upper_half(docs))
+    several = won.where("size > 1").groupBy("digest").agg(F.max("keep_id").alias("keep_id"), F.max("size").alias("size"))
+    several = written(several.select("digest", "keep_id", F.lit(True).alias("keeps"), "size"), "several")
+    kept = with_groups(rows, several, ["digest"], "size", total).where(F.col("doc_id").eqNullSafe(F.col("keep_id")))
+    twins = kept.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1")
+    return keep_chosen(docs, several, twins, total)
 
 
 #: DuckDB SQL of op10.

@@ -2,10 +2,10 @@
 
 Models: for each language the smoothed frequencies of hashed byte trigrams (lower case, white space as
 one character, the middle byte part of a letter). A document is cut into units of a few words; expectation
-maximisation over its units estimates the proportions of all languages; sets of the one, two and three
-languages of largest proportion are fitted again and the set with the best penalised likelihood (twice
-the logarithm, less PENALTY times the logarithm of the number of units for each language) is its
-language set. The answer is the largest proportion's language.
+maximisation over its units estimates the proportions of all languages; the sets of the one, two, three
+and so on languages of largest proportion are fitted again, as long as a further language raises the
+penalised likelihood (twice the logarithm, less PENALTY times the logarithm of the number of units for each
+language); the best is the text's language set. The answer is the largest proportion's language.
 
 Defined cases: a null text, or one without a letter, is `und` with score 0; a text with letters but
 without a trigram gets the language most frequent in the sample, with the score 1 / number of languages;
@@ -23,14 +23,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import arrow_map, without
+from .common import arrow_map
 
 #: Documents for learning in each language, about: those with the least hashes of their ids.
 SAMPLE = 2000
 BUCKETS = 1 << 16
 UNIT_WORDS = 8
 ROUNDS = 8
-MOST_LANGUAGES = 3
 PENALTY = 4.0
 SMOOTH = 0.1
 #: Mean log likelihood of a trigram, over that of a background in which all buckets are alike, below which a
@@ -106,37 +105,44 @@ class Model:
 
     def _fit(self, ll: np.ndarray, uo: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         rows, langs = len(uo) - 1, len(self.languages)
-        doc, grams = tv.row_of(uo), tv.reduce_rows(np.add, n.astype(np.int64), uo, 0)
-        top = ll.max(1, keepdims=True) if len(ll) else ll
-        like = np.exp(ll - top)
-
-        def em(allowed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-            share = allowed / allowed.sum(1, keepdims=True)
-            for _ in range(ROUNDS):
-                r = share[doc] * like
-                total = r.sum(1, keepdims=True)
-                r *= n[:, None] / np.maximum(total, 1e-300)
-                full = grams > 0
-                new = np.stack([tv.reduce_rows(np.add, np.ascontiguousarray(r[:, k]), uo, 0.0) for k in range(langs)], 1)
-                share[full] = new[full] / np.maximum(new[full].sum(1, keepdims=True), 1e-300)
-            total = (share[doc] * like).sum(1)
-            return share, tv.reduce_rows(np.add, np.log(np.maximum(total, 1e-300)) + top[:, 0] if len(ll) else total, uo, 0.0)
-
-        everything, _ = em(np.ones((rows, langs)))
+        grams = tv.reduce_rows(np.add, n.astype(np.int64), uo, 0)
+        everything, _ = _maximised(ll, uo, n, np.ones((rows, langs)))
         order = np.argsort(-everything, axis=1, kind="stable")
-        units = np.log1p(np.diff(uo))
+        penalty = PENALTY * np.log1p(np.diff(uo))
         best, chosen, likely = np.full(rows, -np.inf), np.zeros((rows, langs)), np.zeros(rows)
-        for k in range(1, min(langs, MOST_LANGUAGES) + 1):
-            allowed = np.zeros((rows, langs))
-            np.put_along_axis(allowed, order[:, :k], 1.0, 1)
-            share, fit = em(allowed)
-            value = 2 * fit - PENALTY * k * units
-            better = value > best + 1e-9
-            best[better], chosen[better], likely[better] = value[better], share[better], fit[better]
+        left = np.arange(rows)  # rows that the last language helped
+        for k in range(1, langs + 1):
+            units = np.concatenate([np.arange(x, y) for x, y in zip(uo[left], uo[left + 1], strict=True)]) if len(left) < rows else slice(None)
+            allowed = np.zeros((len(left), langs))
+            np.put_along_axis(allowed, order[left, :k], 1.0, 1)
+            share, fit = _maximised(ll[units], np.concatenate([[0], np.cumsum(uo[left + 1] - uo[left])]), n[units], allowed)
+            value = 2 * fit - k * penalty[left]
+            better = value > best[left] + 1e-9
+            at = left[better]
+            best[at], chosen[at], likely[at] = value[better], share[better], fit[better]
+            left = at
+            if not len(left):
+                break
         chosen[grams == 0] = 1 / langs
         return chosen, grams, likely
 
 
+def _maximised(ll: np.ndarray, uo: np.ndarray, n: np.ndarray, allowed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Expectation maximisation over rows' units (log likelihoods by language, offsets, trigrams) among the
+    allowed languages: (rows x languages proportions, log likelihood of each row)."""
+    doc, full = tv.row_of(uo), tv.reduce_rows(np.add, n.astype(np.int64), uo, 0) > 0
+    top = ll.max(1, keepdims=True) if len(ll) else ll
+    like = np.exp(ll - top)
+    share = allowed / allowed.sum(1, keepdims=True)
+    for _ in range(ROUNDS):
+        r = share[doc] * like
+        r *= n[:, None] / np.maximum(r.sum(1, keepdims=True), 1e-300)
+        new = np.stack([tv.reduce_rows(np.add, np.ascontiguousarray(r[:, k]), uo, 0.0) for k in range(ll.shape[1])], 1)
+        share[full] = new[full] / np.maximum(new[full].sum(1, keepdims=True), 1e-300)
+    total = (share[doc] * like).sum(1)
+    return share, tv.reduce_rows(np.add, np.log(np.maximum(total, 1e-300)) + top[:, 0] if len(ll) else total, uo, 0.0)
+
+
 def learn(docs: DataFrame, sample: int = SAMPLE) -> Model | None:
     """A model of the languages of the rows of docs (doc_id, text, lang) that have a text and a language,
     from about `sample` of them for each language."""
@@ -202,13 +208,13 @@ def op7(docs: DataFrame) -> DataFrame:
 def in_a_language(docs: DataFrame, least: float = EVIDENCE) -> DataFrame:
     """docs without those that are in no language: without a letter, or less likely under their own mixture
     than under the background. The columns stay. Without a model what has letters stays."""
+    letter = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
     model = learn(docs.where(~held_out()))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False)).alias("letter"))
     if model is None:
-        return without(docs, rows.where("NOT letter"))
+        return docs.where(letter)
 
-    def reject(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        gone = ~b["letter"].to_numpy(zero_copy_only=False) | (model.fitted(b["text"])[2] < least)
-        yield pa.record_batch([b["doc_id"].filter(pa.array(gone))], names=["doc_id"])
+    def keep(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        spoken = b["__letter"].to_numpy(zero_copy_only=False) & (model.fitted(b["text"])[2] >= least)
+        yield b.drop_columns(["__letter"]).filter(pa.array(spoken))
 
-    return without(docs, arrow_map(rows, reject, "doc_id long"))
+    return arrow_map(docs.withColumn("__letter", letter), keep, docs.schema)

@@ -8,8 +8,8 @@ mean number of lines on its pages over the ratio; these lists are joined to the
 they are few (counted), else by a shuffle in which large hosts are salted.
 
 Defined cases: a null text is a page without lines and stays null; a null host is a host of its own;
-blank lines are neither counted nor dropped; a host of fewer than min_pages pages loses nothing;
-repeated rows count as pages each; further columns are not read.
+blank lines are neither counted nor dropped; a line on fewer than least_pages pages of a host stays,
+however few pages the host has; repeated rows count as pages each; further columns are not read.
 """
 
 from __future__ import annotations
@@ -19,7 +19,8 @@ from pyspark.sql import functions as F
 
 from .common import written
 
-RATIO, MIN_PAGES = 0.1, 20
+#: Share of a host's pages, and number of them, that hold a line of boilerplate: over the one, at least the other.
+RATIO, LEAST_PAGES = 0.1, 3
 #: Lines in all lists together up to which these are broadcast (16 bytes a line).
 BROADCAST_LINES = 500_000
 #: Pages for each salt of a large host.
@@ -34,20 +35,20 @@ def _lines(text: Column) -> Column:
     return F.split(text, "\n")
 
 
-def boilerplate(docs: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES, host: str = "source", text: str = "text") -> DataFrame:
+def boilerplate(docs: DataFrame, ratio: float = RATIO, least_pages: int = LEAST_PAGES, host: str = "source", text: str = "text") -> DataFrame:
     """(host, pages, lines array of hashes) for hosts that have boilerplate."""
     d = docs.select(F.col(host).alias("host"), F.col(text).alias("text"))
-    totals = d.groupBy("host").agg(F.count("*").alias("pages")).where(F.col("pages") >= min_pages)
+    totals = d.groupBy("host").agg(F.count("*").alias("pages"))
     own = F.array_distinct(F.transform(F.filter(F.transform(_lines(F.col("text")), lambda x: F.trim(x)), lambda x: x != ""), _hash))
-    counts = d.where("text IS NOT NULL").select("host", F.explode(own).alias("line")).groupBy("host", "line").agg(F.count("*").alias("n")).where("n > 1")
+    counts = d.where("text IS NOT NULL").select("host", F.explode(own).alias("line")).groupBy("host", "line").agg(F.count("*").alias("n")).where(F.col("n") >= least_pages)
     hits = counts.alias("c").join(totals.alias("t"), F.col("c.host").eqNullSafe(F.col("t.host"))).where(F.col("n") / F.col("pages") > ratio)
     return hits.groupBy("t.host").agg(F.first("pages").alias("pages"), F.collect_list("line").alias("lines"))
 
 
-def line_dedup(docs: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES, host: str = "source", text: str = "text", doc_id: str = "doc_id", broadcast_lines: int = BROADCAST_LINES, salt_pages: int = SALT_PAGES) -> DataFrame:
+def line_dedup(docs: DataFrame, ratio: float = RATIO, least_pages: int = LEAST_PAGES, host: str = "source", text: str = "text", doc_id: str = "doc_id", broadcast_lines: int = BROADCAST_LINES, salt_pages: int = SALT_PAGES) -> DataFrame:
     """(doc_id, host, text, n_lines, n_dropped): each page without its host's boilerplate lines; the
     lines that stay are as they were."""
-    lists = written(boilerplate(docs, ratio, min_pages, host, text), "boilerplate")
+    lists = written(boilerplate(docs, ratio, least_pages, host, text), "boilerplate")
     n = lists.agg(F.coalesce(F.sum(F.size("lines")), F.lit(0))).first()[0]
     d = docs.select(F.col(doc_id).alias("doc_id"), F.col(host).alias("host"), F.col(text).alias("text"))
     if n <= broadcast_lines:
@@ -68,11 +69,12 @@ def line_dedup(docs: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES
 
 #: DuckDB SQL of op1.
 SQL = f"""
-WITH l AS (SELECT doc_id, source, unnest(string_split(text, chr(10))) AS line FROM documents WHERE text IS NOT NULL),
-h AS (SELECT source, count(*) AS pages FROM documents GROUP BY source HAVING count(*) >= {MIN_PAGES}),
+WITH d AS (SELECT *, row_number() OVER () AS page FROM documents),
+l AS (SELECT page, source, unnest(string_split(text, chr(10))) AS line FROM d WHERE text IS NOT NULL),
+h AS (SELECT source, count(*) AS pages FROM documents GROUP BY source),
 b AS (SELECT l.source, trim(line, ' ') AS line FROM l JOIN h ON l.source IS NOT DISTINCT FROM h.source
       WHERE trim(line, ' ') <> '' GROUP BY l.source, trim(line, ' '), pages
-      HAVING count(DISTINCT doc_id) > 1 AND count(DISTINCT doc_id)::DOUBLE / pages > {RATIO}),
+      HAVING count(DISTINCT page) >= {LEAST_PAGES} AND count(DISTINCT page)::DOUBLE / pages > {RATIO}),
 g AS (SELECT source, list(line) AS lines FROM b GROUP BY source),
 k AS (SELECT doc_id, d.source AS host, text, string_split(text, chr(10)) AS al,
              CASE WHEN g.lines IS NULL THEN string_split(text, chr(10))

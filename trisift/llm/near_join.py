@@ -1,28 +1,30 @@
 """Similarity join on sets of five-word shingles, with Bayesian pruning of candidates.
 
-1. Equal texts become one row each (digest). Every text has HASHES MinHash values.
-2. Rows that agree in all values of a band of ROWS meet in a bucket. Buckets are cut into blocks, so that
+1. Equal texts become one text each (by digest), which is the unit of all that follows, and get a number.
+   Every text has HASHES MinHash values.
+2. Texts that agree in all values of a band of ROWS meet in a bucket. Buckets are cut into blocks, so that
    a task sees at most two blocks of one bucket, whatever the bucket's size; a pair is looked at only in
    the first band that it shares. MinHash values are compared a few bands at a time, and a pair is dropped
    as soon as the posterior probability (uniform prior) that its similarity reaches the threshold falls
    below TOLERANCE. A task returns a spanning forest of what is left, not its pairs.
 3. The forests' components are cut into blocks likewise, and all pairs inside a component are verified
-   exactly on their shingle sets. Tasks return each text's number of links and again a spanning forest.
+   exactly on their shingle sets, which are computed once for each text and travel in its stead. Tasks
+   return each text's number of links and again a spanning forest.
 4. The components of verified links are the classes.
 
 Chance of missing a pair of similarity 0.8 in step 2: (1 - 0.8^4)^40 < 1e-9, and less the more alike; of
 pruning it, of the order of the tolerance.
 
 Defined cases: a null text counts as empty; a text of fewer than five words is one shingle of all its
-words; texts without words are alike only to equal texts; equal texts are linked to one another; rows that
-repeat an id with the same text count as copies; of an id's different texts only that of the least digest
-is compared with other texts; an empty table gives an empty result; further columns
-are not read.
+words; texts without words are alike only to equal texts; equal texts are linked to one another, whatever
+their ids; different texts under one id, or under none, are compared like any others; a class is named by
+its least id (null if it has none; classes whose least ids are the same id of different texts share that
+name but not class_text); rows that repeat an id and its text count as copies; an empty table gives an
+empty result; further columns are not read.
 """
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 from functools import lru_cache
 from math import comb
@@ -33,13 +35,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import arrow_map, components, give_back, without, written
+from .common import arrow_map, components, give_back, is_small, keep_chosen, text_digest, with_groups, written
 
 THRESHOLD = 0.8
 BANDS, ROWS = 40, 4
 HASHES = BANDS * ROWS
 TOLERANCE = 1e-7
-#: Rows of a block: in a bucket, where a row is its MinHash values, and in a component, where it is a text.
+#: Rows of a block: in a bucket, where a row is its MinHash values, and in a component, where it is a set of shingles.
 BLOCK, TEXT_BLOCK = 1024, 256
 STEP = 8  # bands compared at a time
 
@@ -190,10 +192,9 @@ def _met(batches: Iterator[pa.RecordBatch], least: list[int]) -> Iterator[pa.Rec
                 yield pa.record_batch([pa.array([x for x, _ in edges], pa.int64()), pa.array([y for _, y in edges], pa.int64())], names=["a", "b"])
 
 
-def links(data: np.ndarray, offsets: np.ndarray, left: np.ndarray, right: np.ndarray, threshold: float = THRESHOLD) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs (a of left, b of right, by row; a < b if both are the same rows) of the texts whose sets of
-    shingles have at least this Jaccard similarity; exact."""
-    h, so = tv.sorted_sets(*tv.shingle_hashes(data, offsets))
+def links(h: np.ndarray, so: np.ndarray, left: np.ndarray, right: np.ndarray, threshold: float = THRESHOLD) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (a of left, b of right, by row; a < b if both are the same rows) of the rows whose sets of
+    shingles (distinct hashes, offsets) have at least this Jaccard similarity; exact."""
     n = np.diff(so)
     _, code, seen = np.unique(h, return_inverse=True, return_counts=True)
     shared = seen[code] > 1
@@ -228,15 +229,16 @@ def _verified(batches: Iterator[pa.RecordBatch], threshold: float) -> Iterator[p
         code = _codes(table, ["comp", "lo", "hi"])
         at = np.append(np.flatnonzero(np.diff(code, prepend=-1)), len(code))
         rid, weight, lo, hi, own = (table[k].to_numpy() for k in ("rid", "copies", "lo", "hi", "block"))
-        texts = table["text"].chunk(0)
+        sets = table["codes"].to_pylist()
         out: list[tuple[int, int | None, int]] = []
         for i, j in zip(at, at[1:], strict=False):
-            data, offsets = tv.buffers(texts.slice(i, j - i))
+            h = np.frombuffer(b"".join(sets[i:j]), np.uint64)
+            so = np.concatenate([[0], np.cumsum([len(x) // 8 for x in sets[i:j]])])
             rows = np.arange(j - i)
             if lo[i] == hi[i]:
-                a, b = links(data, offsets, rows, rows, threshold)
+                a, b = links(h, so, rows, rows, threshold)
             else:
-                a, b = links(data, offsets, rows[own[i:j] == lo[i]], rows[own[i:j] == hi[i]], threshold)
+                a, b = links(h, so, rows[own[i:j] == lo[i]], rows[own[i:j] == hi[i]], threshold)
             w = weight[i:j]
             total = np.bincount(a, weights=w[b], minlength=j - i) + np.bincount(b, weights=w[a], minlength=j - i)
             ids = rid[i:j]
@@ -246,26 +248,24 @@ def _verified(batches: Iterator[pa.RecordBatch], threshold: float) -> Iterator[p
             yield pa.record_batch([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64()), pa.array([x[2] for x in out], pa.int64())], names=["a", "b", "n"])
 
 
-def near_join(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
-    """(doc_id, class_id, n_links, kept), one row for each row: the class is named by its least id, whose
-    row is kept; n_links counts the other rows that are alike to this one, its copies among them."""
+def classes(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> tuple[DataFrame, DataFrame, int]:
+    """(rows: doc_id, digest; for each text digest, copies, first_id, class_id, class_text, n_links, size, the
+    number of its class's rows; the number of rows). class_text is the digest of the text whose row stays."""
     least = least_matches(threshold, tolerance)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
 
     def sign(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         data, offsets = tv.buffers(b["text"])
-        raw = data.tobytes()
         for i, j in tv.pieces(offsets):
             part = offsets[i : j + 1]
             sig, n = minhashes(data[part[0] : part[-1]], part - part[0])
-            digest = [hashlib.sha256(raw[x:y]).digest() for x, y in zip(part, part[1:], strict=False)]
-            yield pa.record_batch([b["doc_id"].slice(i, j - i), pa.array(digest, pa.binary()), pa.array(n), pa.array([x.tobytes() for x in sig], pa.binary())], names=["doc_id", "digest", "n", "sig"])
+            yield pa.record_batch([b["doc_id"].slice(i, j - i), b["digest"].slice(i, j - i), pa.array(n), pa.array([x.tobytes() for x in sig], pa.binary())], names=["doc_id", "digest", "n", "sig"])
 
-    signed = written(arrow_map(base, sign, "doc_id long, digest binary, n long, sig binary"), "signed")
-    classes = written(signed.groupBy("digest").agg(F.min("doc_id").alias("rid"), F.count("*").alias("copies"), F.max("n").alias("n")), "texts")
-    reps = classes.where("rid IS NOT NULL AND n > 0").groupBy("rid").agg(F.min(F.struct("digest", "copies")).alias("_r")).select("rid", "_r.copies", "_r.digest")
-    sigs = signed.select(F.col("doc_id").alias("rid"), "digest", "sig").join(reps.select("rid", "digest"), ["rid", "digest"], "left_semi").dropDuplicates(["rid"])
-    sigs = written(sigs.select("rid", "sig"), "sigs")
+    signed = written(arrow_map(base.withColumn("digest", text_digest()), sign, "doc_id long, digest binary, n long, sig binary"), "signed")
+    texts = signed.groupBy("digest").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"), F.max("n").alias("n"), F.first("sig").alias("sig"))
+    texts = written(texts.withColumn("rid", F.monotonically_increasing_id()), "texts")
+    total = signed.count()
+    sigs = texts.where("n > 0").select("rid", "sig")
 
     def bands(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         sig = np.frombuffer(b"".join(b["sig"].to_pylist()), np.uint16).reshape(-1, BANDS, ROWS).astype(np.uint64)
@@ -284,18 +284,50 @@ def near_join(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float =
     coarse = components(edges)
 
     sized = written(coarse.select("comp", F.col("id").alias("rid")).unionByName(coarse.select("comp", F.col("comp").alias("rid")).distinct()), "coarse")
-    blocks = sized.groupBy("comp").agg(F.ceil(F.count("*") / TEXT_BLOCK).cast("int").alias("blocks"))
-    placed = sized.join(blocks, "comp").join(reps.select("rid", "copies"), "rid")
-    texts = base.select(F.col("doc_id").alias("rid"), "text").join(placed, "rid").dropDuplicates(["rid"])
-    dealt = _in_blocks(texts, "rid").select("comp", "lo", "hi", "block", "rid", "copies", "text").repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
+    blocks = sized.groupBy("comp").agg(F.ceil(F.count("*") / TEXT_BLOCK).cast("int").alias("blocks"), F.count("*").alias("n"))
+    placed = with_groups(sized, blocks, ["comp"], "n", total).join(texts.select("rid", "copies", "digest"), "rid").drop("n")
+    dealt = _in_blocks(_sets(base, written(placed, "placed")), "rid")
+    dealt = dealt.select("comp", "lo", "hi", "block", "rid", "copies", "codes").repartition("comp", "lo", "hi").sortWithinPartitions("comp", "lo", "hi")
     found = written(dealt.mapInArrow(lambda batches: _verified(batches, threshold), "a long, b long, n long"), "links")
     fine = components(found.where("b IS NOT NULL").select("a", "b"))
     counts = found.where("b IS NULL").groupBy(F.col("a").alias("rid")).agg(F.sum("n").alias("more"))
+    linked = fine.select(F.col("id").alias("rid"), "comp").join(counts, "rid", "full")
+    one = texts.select("rid", "digest", "first_id", "copies").join(linked, "rid", "left")
+    one = written(one.select("digest", "first_id", "copies", F.coalesce("comp", "rid").alias("comp"), (F.coalesce("more", F.lit(0).cast("long")) + F.col("copies") - 1).alias("n_links")), "members")
+    # the least id, null last; of the texts that have it the least digest
+    first = F.min(F.struct(F.col("first_id").isNull().alias("none"), "first_id", "digest"))
+    named = one.groupBy("comp").agg(first.alias("f"), F.count("*").alias("n"), F.sum("copies").alias("size"))
+    named = named.select("comp", "n", F.col("f.first_id").alias("class_id"), F.col("f.digest").alias("class_text"), "size")
+    return signed.select("doc_id", "digest"), written(with_groups(one, named, ["comp"], "n", total).drop("comp", "n"), "classes"), total
+
+
+def _sets(base: DataFrame, placed: DataFrame) -> DataFrame:
+    """placed (digest, ..) with each text's distinct shingle hashes in ascending order, packed (codes). Of
+    copies one is taken before anything is shuffled."""
+    few = is_small(placed, 64)
+    wanted = placed.select("digest")
+    rows = base.withColumn("digest", text_digest()).select("digest", "text")
+    # where many texts are asked for, each partition gives one of its copies and the shuffle is by text
+    texts = (rows.join(F.broadcast(wanted), "digest", "left_semi") if few else rows).dropDuplicates(["digest"])
+
+    def pack(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        data, offsets = tv.buffers(b["text"])
+        for i, j in tv.pieces(offsets):
+            part = offsets[i : j + 1]
+            h, so = tv.sorted_sets(*tv.shingle_hashes(data[part[0] : part[-1]], part - part[0]))
+            yield pa.record_batch([*(b[c].slice(i, j - i) for c in ("comp", "rid", "copies", "blocks")), pa.array([h[x:y].tobytes() for x, y in zip(so, so[1:], strict=False)], pa.binary())], names=["comp", "rid", "copies", "blocks", "codes"])
 
-    found = fine.select(F.col("id").alias("rid"), "comp").join(counts, "rid", "full").join(reps.select("rid", "digest"), "rid")
-    named = classes.join(found, ["rid", "digest"], "left")
-    named = named.select("digest", F.coalesce("comp", "rid").alias("class_id"), (F.coalesce("more", F.lit(0).cast("long")) + F.col("copies") - 1).alias("n_links"))
-    return signed.select("doc_id", "digest").join(named, "digest").select("doc_id", "class_id", "n_links", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(False)).alias("kept"))
+    return arrow_map(texts.join(placed, "digest").select("comp", "rid", "copies", "blocks", "text"), pack, "comp long, rid long, copies long, blocks int, codes binary")
+
+
+def near_join(docs: DataFrame, threshold: float = THRESHOLD, tolerance: float = TOLERANCE) -> DataFrame:
+    """(doc_id, class_id, n_links, kept, class_text), one row for each row: the class is named by its least
+    id, whose row is kept; n_links counts the other rows that are alike to this one, its copies among them;
+    class_text (hexadecimal) tells classes apart whose names are equal or null."""
+    rows, named, total = classes(docs, threshold, tolerance)
+    met = with_groups(rows, named.select("digest", "copies", "class_id", "class_text", "n_links"), ["digest"], "copies", total)
+    kept = (F.col("digest") == F.col("class_text")) & F.col("doc_id").eqNullSafe(F.col("class_id"))
+    return met.select("doc_id", "class_id", "n_links", kept.alias("kept"), F.lower(F.hex("class_text")).alias("class_text"))
 
 
 def _in_blocks(rows: DataFrame, key: str) -> DataFrame:
@@ -306,4 +338,8 @@ def _in_blocks(rows: DataFrame, key: str) -> DataFrame:
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """docs with one document of each class; the columns stay."""
-    return without(docs, near_join(docs).where("NOT kept"))
+    rows, named, total = classes(docs)
+    several = written(named.where("size > 1").select("digest", F.col("class_id").alias("keep_id"), (F.col("digest") == F.col("class_text")).alias("keeps"), F.col("copies").alias("size")), "several")
+    kept = with_groups(rows, several.where("keeps"), ["digest"], "size", total).where(F.col("doc_id").eqNullSafe(F.col("keep_id")))
+    twins = kept.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1")
+    return keep_chosen(docs, several, twins, total)

@@ -113,10 +113,12 @@ def with_neighbours(f: np.ndarray, lo: np.ndarray) -> np.ndarray:
     return np.concatenate([f, before, after, np.ones((len(f), 1), f.dtype)], 1)
 
 
-def marginals(node: np.ndarray, pair: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+def marginals(node: np.ndarray, pair: np.ndarray, lo: np.ndarray, weight: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, float]:
     """For chains with node potentials (n x 2, bad and good) and pair potentials (2 x 2, from, to): each
-    line's posterior of being good, the expected counts of pairs, and the sum of log partition values.
-    All chains advance together; those that have ended fall out."""
+    line's posterior of being good, the expected counts of pairs, and the sum of log partition values, the
+    two latter over all chains by their weights (1 each if not given). All chains advance together; those
+    that have ended fall out."""
+    weight = np.ones(len(lo) - 1) if weight is None else weight
     length = np.diff(lo)
     order = np.argsort(-length, kind="stable")
     head, length = lo[:-1][order], length[order]
@@ -141,7 +143,7 @@ def marginals(node: np.ndarray, pair: np.ndarray, lo: np.ndarray) -> tuple[np.nd
     inner[ends] = False
     a = np.flatnonzero(inner)
     p = fore[a][:, :, None] + pair[None] + (node[a + 1] + back[a + 1])[:, None, :] - z_of[a][:, None, None]
-    return good, np.exp(p).sum(0), float(z.sum())
+    return good, np.tensordot(weight[tv.row_of(lo)[a]], np.exp(p), 1), float((z * weight).sum())
 
 
 class Field:
@@ -176,34 +178,33 @@ def _adam(start: np.ndarray, gradient, rounds: int, rate: float) -> np.ndarray:
     return x
 
 
+def loss(p: np.ndarray, x: np.ndarray, y: np.ndarray, lo: np.ndarray, weight: np.ndarray) -> tuple[float, np.ndarray]:
+    """(value, gradient) of the weighted negative log conditional likelihood of the lines' labels y (0 or 1),
+    with a ridge. p: the weights of the features x, then the four pair potentials."""
+    d = x.shape[1]
+    of = tv.row_of(lo)
+    node = np.zeros((len(x), 2))
+    node[:, 1] = x @ p[:d]
+    pair = p[d:].reshape(2, 2)
+    good, expected, z = marginals(node, pair, lo, weight)
+    inner = np.flatnonzero(of[1:] == of[:-1])
+    label = y.astype(np.int64)
+    observed = np.bincount(label[inner] * 2 + label[inner + 1], weights=weight[of[inner]], minlength=4).reshape(2, 2)
+    value = z - (node[:, 1] * y * weight[of]).sum() - (pair * observed).sum() + RIDGE / 2 * (p**2).sum()
+    return float(value), np.concatenate([x.T @ ((good - y) * weight[of]), (expected - observed).reshape(-1)]) + RIDGE * p
+
+
 def fit(f: np.ndarray, lo: np.ndarray, length: np.ndarray, labels: np.ndarray) -> Field:
     """Trains on documents' line features and labels by gradients of the conditional likelihood. Both
-    classes weigh alike, and each document as much as another."""
+    classes weigh alike, and each document's lines together as much as another's."""
     if len(labels) == 0 or labels.min() == labels.max():
         return Field(np.zeros(3 * FEATURES + 1), np.zeros((2, 2)), 1, 0, float(labels.mean()) if len(labels) else 0.5)
     x = with_neighbours(f, lo).astype(np.float64)
     y = labels[tv.row_of(lo)].astype(np.float64)
     weigh = 1 / np.diff(lo) * np.where(labels == 1, 0.5 / labels.mean(), 0.5 / (1 - labels.mean())) / len(labels)
-    line = weigh[tv.row_of(lo)]
-    lines = np.diff(lo)
-    same = np.array([[(weigh * (lines - 1))[labels == 0].sum(), 0], [0, (weigh * (lines - 1))[labels == 1].sum()]])
     d = x.shape[1]
-
-    def gradient(p: np.ndarray) -> np.ndarray:
-        node = np.zeros((len(x), 2))
-        node[:, 1] = x @ p[:d]
-        good, _, _ = marginals(node, p[d:].reshape(2, 2), lo)
-        g = x.T @ ((good - y) * line)
-        # expected pairs, weighted by document: from the posteriors of neighbours in the same document
-        inner = np.ones(len(x), bool)
-        inner[lo[1:] - 1] = False
-        a = np.flatnonzero(inner)
-        u, w = good[a], good[a + 1]
-        expected = np.array([[((1 - u) * (1 - w) * line[a]).sum(), ((1 - u) * w * line[a]).sum()], [(u * (1 - w) * line[a]).sum(), (u * w * line[a]).sum()]])
-        return np.concatenate([g + RIDGE * p[:d], (expected - same).reshape(-1) * 0.1 + RIDGE * p[d:]])
-
-    p = _adam(np.zeros(d + 4), gradient, ROUNDS, RATE)
-    field = Field(p[:d], np.clip(p[d:].reshape(2, 2), -2, 2), 1, 0)
+    p = _adam(np.zeros(d + 4), lambda q: loss(q, x, y, lo, weigh)[1], ROUNDS, RATE)
+    field = Field(p[:d], p[d:].reshape(2, 2), 1, 0)
     s = _logit(field.share(x, lo, length))
 
     def slope(q: np.ndarray) -> np.ndarray:
