@@ -101,21 +101,78 @@ def test_pages_without_marks(spark):
     assert {r["page_id"]: r["text"] for r in style_tree.extract(pages).collect()} == {i: f"Story {i} told once" for i in range(20)}
 
 
-def test_spark_hash_of_two_longs(spark):
-    r = spark.sql("SELECT xxhash64(-5L, 123456789012L) h").first()["h"]
-    assert r == style_tree._two(-5, 123456789012)
+def plain(html, low=frozenset()):
+    p = style_tree.read(html)
+    return style_tree.main_text(p.path, p.parent, p.text, p.node, p.feature, low)
+
+
+def test_the_tree_decides_inside_articles(spark):
+    page = '<body><article><h1>Head {i}</h1><div class="related-work"><p>Work {i}</p></div><p>The same in every article</p><div class="side-effects"><p>Effect {i} and {j}</p></div></article></body>'
+    html = [page.format(i=i, j=i % 3) for i in range(40)]
+    rows = [(i, "https://a.example/%d" % i, h) for i, h in enumerate(html)]
+    # copies of one page say nothing about each other
+    rows += [(100 + i, "https://copies.example/%d" % i, html[0]) for i in range(60)]
+    got = {r["page_id"]: r["text"] for r in style_tree.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[i] == f"Head {i} Work {i} Effect {i} and {i % 3}" for i in range(40))
+    assert all(got[100 + i] == "Head 0 Work 0 The same in every article Effect 0 and 0" for i in range(60))
+    off = {r["page_id"]: r["text"] for r in style_tree.extract(spark.createDataFrame(rows, "page_id long, url string, html string"), threshold=-1).collect()}
+    assert off[0] != got[0] and "The same in every article" in off[0]
+
+
+def test_importance_equals_brute_force(spark):
+    from math import log
+
+    rng = random.Random(14)
+    html = []
+    for _ in range(25):
+        parts = [f"<p>{rng.choice(['same', 'rare %d' % rng.randrange(5), 'own %d' % rng.randrange(10**6)])}</p>" for _ in range(rng.randrange(1, 5))]
+        box = f"<div class=share-price>{rng.choice(['a', 'b', 'c'])}<ul><li>x</li>{'<li>y</li>' * rng.randrange(3)}</ul></div>"
+        html.append(f"<body>{box}{'<main>' if rng.random() < 0.6 else '<section>'}{''.join(parts)}</body>")
+    html += html[:6]
+    pages = spark.createDataFrame([(i, "//b.example", h) for i, h in enumerate(html)], "page_id long, url string, html string")
+    d = style_tree.parsed(pages)
+    trees = d.dropDuplicates(["host", "page_hash"])
+    held = style_tree.nodes(trees)
+    read = {p.content[0]: p for p in map(style_tree.read, html)}.values()
+    m = Counter(x for p in read for x in set(p.path))
+    post = lambda prior, stat, m: (w := style_tree.FIRM + (1 - style_tree.FIRM) / (2 * m - 1)) * prior + (1 - w) * stat
+    want = {}
+    for path in m:
+        at = [(p.style[k], p.content[k], p.prior[k]) for p in read for k, x in enumerate(p.path) if x == path]
+        h = [1.0 if len(at) < 2 else -sum(n / len(at) * log(n / len(at), len(at)) for n in Counter(x[k] for x in at).values()) for k in (0, 1)]
+        own = style_tree.ATTENUATION ** len({x[0] for x in at})
+        want[path] = post(max(x[2] for x in at), max(h[1], (1 - own) * h[0] + own * h[1]), m[path])
+    got = {r["path"]: r["importance"] for r in held.collect()}
+    assert set(got) == set(want) and all(abs(got[k] - want[k]) < 1e-9 for k in want)
+    n, prior, of = Counter(), {}, {}
+    for p in read:
+        for f in set(zip(p.feature, p.node)):
+            of[f[0]] = p.path[f[1]]
+        n.update(set(p.feature))
+        for f, q_ in zip(p.feature, p.likely):
+            prior[f] = max(q_, prior.get(f, 0))
+    want = {f: post(prior[f], 1 - log(k) / log(m[of[f]]), m[of[f]]) for f, k in n.items() if k > 1}
+    got = {r["feature"]: r["importance"] for r in style_tree.blocks(trees, held).collect()}
+    assert set(got) == set(want) and all(abs(got[k] - want[k]) < 1e-9 for k in want) and min(want.values()) < style_tree.THRESHOLD < max(want.values())
 
 
 def test_broken_markup():
     for text, want in (("<article><p>a<p", "a"), ("<article><p title='x>y'>a</p><p b=\">\">c", "a c"), ("<article>a<br/>b &am", "a b &am"), ("<p>1 < 2</p>", "1 < 2"), ("<script>x", ""), ("<article><ul><li>a<li>b</ul>", "a b"), ("<article><p>" + "<i>" * 3000 + "deep", "deep"), ("<article>" + "<div>" * 3000 + "deep", "deep")):
-        assert style_tree.main_text(style_tree.read(text)[0], None) == want
+        assert plain(text) == want
 
 
 def test_marks_within_marks():
     page = '<body class="has-sidebar"><div class="no-sidebar wrap"><article><p>story</p></article><section id="comments"><article class="comment"><p>reader</p></article><article><p>other</p></article></section></div></body>'
-    assert style_tree.main_text(style_tree.read(page)[0], None) == "story"
-    assert style_tree.main_text(style_tree.read("<form><main><p>story</p><input></main></form>")[0], None) == "story"
-    assert style_tree.main_text(style_tree.read('<div class="no-sidebar"><p>plain text</p></div>')[0], None) == "plain text"
+    assert plain(page) == "story"
+    assert plain("<form><main><p>story</p><input></main></form>") == "story"
+    assert plain('<div class="no-sidebar"><p>plain text</p></div>') == "plain text"
+    assert plain('<div class="related-work"><p>text</p></div><div class="comment-list"><p>reader</p></div>') == "text"
+
+
+def test_a_very_long_page(spark):
+    text = " ".join(f"w{i}" for i in range(400_000))
+    pages = spark.createDataFrame([(1, "//l.example", f"<article><p>{text}</p></article>"), (2, "//l.example", "<p>short")], "page_id long, url string, html string")
+    assert {r["page_id"]: r["text"] for r in style_tree.extract(pages).collect()} == {1: text, 2: "short"}
 
 
 def test_all_given_pages(spark):

@@ -46,9 +46,10 @@ def test_deep_boilerplate_goes(spark):
 
 
 def test_very_deep_pages_take_little():
-    blocks, styles = style_tree.read("<body>" + "<div>" * 5000 + "deep")
-    assert style_tree.main_text(blocks, frozenset([1])) == "deep" and len(list(style_tree._chain(blocks[0].paths))) > 5000
-    assert style_tree.main_text(blocks, frozenset([list(style_tree._chain(blocks[0].paths))[100]])) == ""
+    p = style_tree.read("<body>" + "<div>" * 5000 + "deep")
+    assert len(p.path) > 5000 and p.text == ["deep"]
+    for low, want in ((1, "deep"), (p.path[100], ""), (p.feature[0], "")):
+        assert style_tree.main_text(p.path, p.parent, p.text, p.node, p.feature, frozenset([low])) == want
 
 
 # ---- 6 pieces ----
