@@ -364,27 +364,48 @@ def test_repeated_passages_go_and_clean_documents_stay(spark):
     assert all(got[i] == rows[i][1] for i in clean)
 
 
+def least_windows(words_):
+    """Places of the LONG_WORDS words of least hash (the first of equals) in each RUN words, by the operator's own hash."""
+    data, offsets = tv.buffers(pa.array([" ".join(words_)]))
+    starts, ends, _ = tv.word_spans(data, offsets)
+    w = [int(x) for x in tv.mix(tv.span_hashes(data, starts, ends) + np.uint64(0x9E3779B97F4A7C15))]
+    k, odd = span_dedup.LONG_WORDS, 0x9E3779B97F4A7C15
+    value = [sum(x * pow(odd, i, 1 << 64) for i, x in enumerate(w[a : a + k])) % (1 << 64) for a in range(len(w) - k + 1)]
+    hashed = tv.mix(np.array(value, np.uint64)).tolist()
+    places = range(span_dedup.RUN - k + 1)
+    return {min((hashed[a + i], a + i) for i in places)[1] for a in range(len(w) - span_dedup.RUN + 1)}
+
+
 def test_spans_equal_brute_force(spark):
     rng = random.Random(9)
-    pool = [sentence(rng, rng.randrange(1, 14)) for _ in range(60)]
-    pick = lambda: [s for j in [rng.randrange(55) for _ in range(3)] for s in pool[j : j + rng.randrange(2, 9)]]
-    rows = [(i, " ".join(pick()), "s") for i in range(40)]
-    first, spans = {}, {}
+    pool = [sentence(rng, rng.choice([1, 3, 6, 9, 13, 45, 70])) for _ in range(60)]
+    pick = lambda: [s for j in [rng.randrange(55) for _ in range(3)] for s in pool[j : j + rng.randrange(1, 7)]]
+    rows = [(i, " ".join(pick()), "s") for i in range(40)] + [(None, " ".join(pool[:9]), "s"), (None, " ".join(pool[4:12]), "s"), (None, " ".join(pool[4:12]), "s")]
+    rows.append((50, " ".join(["twice"] * 200 + [sentence(rng, 9) for _ in range(3)] * 2), "s"))
+    holders, spans = defaultdict(set), {}
+    who = lambda i, t: (i is not None, i if i is not None else t)
     for i, t, _ in rows:
         s = [x + "." for x in t.split(". ")]
         s[-1] = s[-1][:-1]
         n = [len(x.split()) for x in s]
-        ok = lambda a, b: (b - a >= 2 and sum(n[a : b + 1]) >= span_dedup.WORDS) or sum(n[a : b + 1]) >= span_dedup.LONG_WORDS  # noqa: E731, B023
+        at = np.concatenate([[0], np.cumsum(n)]).tolist()
+        ok = lambda a, b: b - a >= span_dedup.SENTENCES - 1 and sum(n[a : b + 1]) >= span_dedup.WORDS  # noqa: E731, B023
         found = {(a, next((b for b in range(a, len(s)) if ok(a, b)), None)) for a in range(len(s))} | {(next((a for a in range(b, -1, -1) if ok(a, b)), None), b) for b in range(len(s))}
-        spans[i] = (s, sorted((a, b) for a, b in found if a is not None and b is not None))
-        for a, b in spans[i][1]:
-            first.setdefault(" ".join(s[a : b + 1]).lower(), (i, a))
-    want = {}
-    for i, (s, sp) in spans.items():
-        gone = {k for a, b in sp if first[" ".join(s[a : b + 1]).lower()] != (i, a) for k in range(a, b + 1)}
-        want[i] = [x for k, x in enumerate(s) if k not in gone]
-    got = {r["doc_id"]: r["text"] for r in span_dedup.span_dedup(frame(spark, rows)).collect()}
-    assert {i: t.split() for i, t in got.items()} == {i: " ".join(x).split() for i, x in want.items()}
+        w = t.split()
+        own = {(at[a], at[b + 1]) for a, b in found if a is not None and b is not None} | {(a, a + span_dedup.LONG_WORDS) for a in least_windows(w)}
+        spans[who(i, t)] = w, own
+        for a, b in own:
+            holders[" ".join(w[a:b])].add(who(i, t))
+    none = sorted(k for k in spans if not k[0])
+    got = defaultdict(list)
+    for r in span_dedup.span_dedup(frame(spark, rows)).collect():
+        got[r["doc_id"]].append(r["text"].split())
+    for k, (w, own) in spans.items():
+        # documents without an id come first, in an order of their own
+        gone = {x for a, b in own if (h := holders[" ".join(w[a:b])]) and len(h) > 1 and (k[0] and k != min(h)) for x in range(a, b)}
+        if k[0]:
+            assert got[k[1]] == [[x for j, x in enumerate(w) if j not in gone]], k
+    assert len(none) == 2 and len(got[None]) == 3 and len({len(x) for x in got[None]} & {len(spans[k][0]) for k in none}) == 1
 
 
 # ---- 10 minimal perfect hash ----

@@ -1,24 +1,27 @@
 """Substring de-duplication on sliding spans of sentences.
 
-A text is cut into sentences (at sentence marks before white space, at line breaks, at full-width marks;
-sentences above LONG_WORDS words are cut further after words chosen by their hash, so that passages without
-marks are found as well).
-A span is a run of consecutive sentences: at least SENTENCES of them with at least WORDS words, or fewer
-ones with at least LONG_WORDS words. For each sentence the shortest span that starts with it and the
-shortest that ends with it are hashed (96 bits over their words; white space doesn't matter) and joined
-over all documents. Besides, of any RUN words in a row the LONG_WORDS of least hash are a span, wherever
+A text is cut into sentences (at sentence marks before white space, at line breaks, at full-width marks).
+A span is a run of consecutive sentences: at least SENTENCES of them with at least WORDS words. For each
+sentence the shortest span that starts with it and the shortest that ends with it are hashed (96 bits over
+their words; white space doesn't matter) and joined over all documents.
+
+Whole sentences don't show every repeat: a passage of RUN words may begin and end inside long sentences, or
+have no marks. So of any RUN words in a row the LONG_WORDS of least hash are a span too, wherever
 sentences begin and end: a passage of RUN words or more holds the same such span in all its places, and
 one in each RUN of its words, so that at most RUN - LONG_WORDS - 1 words at each of its ends stay.
-A span's first place is the document of the least id that has it, and the first of
-its places there; words covered by a span anywhere else are removed.
 
-The spans are shuffled twice, as four numbers each; they are counted before the first shuffle, and the
-second is an equi-join whose hot keys Spark splits. Texts never travel with their spans: a document gets
-the hashes of its spans that aren't first and finds them again in its text.
+A span repeats if several documents hold it; the one of the least id is its first. Words covered by a span
+that repeats go from all others. What a document repeats only within itself stays.
+
+Spans are computed once, counted before the first shuffle, and joined back as four numbers each; those that
+very many documents hold meet their count in a broadcast. Texts never travel with their spans: a document
+gets the hashes of its spans that aren't first and finds them again in its text; documents without any
+aren't shuffled (their ids are broadcast if few, counted).
 
 Defined cases: a null text stays null; blank sentences belong to the one before; rows that repeat an id
-are one document, of which no row is first, so exact repeats of a row lose nothing to each other; a null
-id comes before all others; an empty table gives an empty result; further columns are not read.
+are one document, of which no row is first, so exact repeats of a row lose nothing to each other; rows
+without an id are documents by their text, before all others (ids from -2^62 on are told from them for
+certain); an empty table gives an empty result; further columns are not read.
 """
 
 from __future__ import annotations
@@ -31,13 +34,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .common import arrow_map, written
+from .common import arrow_map, is_small, with_groups, written
 
-SENTENCES, WORDS, LONG_WORDS = 3, 25, 40
-#: Of the words of a sentence above LONG_WORDS one in so many ends a piece.
-CUT = 6
-#: Words in a row that hold at least one span wherever they start.
-RUN = 50
+SENTENCES, WORDS = 3, 25
+#: Words in a row that hold at least one span wherever they start, and the words of such a span.
+RUN, LONG_WORDS = 50, 40
 
 _MARK = np.zeros(256, bool)
 _MARK[[ord("."), ord("!"), ord("?")]] = True
@@ -63,10 +64,6 @@ def sentences(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     broken = np.searchsorted(breaks, np.append(starts[1:], len(data))) > np.searchsorted(breaks, ends)
     last = final | broken
     last[wo[1:][np.diff(wo) > 0] - 1] = True
-    # run-on text: cut where the words themselves say so, the same wherever a passage stands
-    length = np.diff(np.concatenate([[0], np.flatnonzero(last) + 1]))
-    if (length > LONG_WORDS).any():
-        last |= np.repeat(length > LONG_WORDS, length) & (tv.span_hashes(data, starts, ends) % np.uint64(CUT) == 0)
     so_words = np.concatenate([[0], np.flatnonzero(last) + 1])
     return so_words, np.searchsorted(so_words[:-1], wo), starts[so_words[:-1]]
 
@@ -82,8 +79,8 @@ def spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     row = tv.row_of(so)
     s = np.arange(n)
     # forward: the least last sentence; backward: the greatest first one
-    e = np.minimum(np.maximum(s + SENTENCES - 1, np.searchsorted(sw[1:], sw[:-1] + WORDS)), np.searchsorted(sw[1:], sw[:-1] + LONG_WORDS))
-    b = np.maximum(np.minimum(s - SENTENCES + 1, np.searchsorted(sw[:-1], sw[1:] - WORDS, "right") - 1), np.searchsorted(sw[:-1], sw[1:] - LONG_WORDS, "right") - 1)
+    e = np.maximum(s + SENTENCES - 1, np.searchsorted(sw[1:], sw[:-1] + WORDS))
+    b = np.minimum(s - SENTENCES + 1, np.searchsorted(sw[:-1], sw[1:] - WORDS, "right") - 1)
     fits, fits_back = e < so[1:][row], b >= so[:-1][row]
     w = tv.span_hashes(data, starts, ends)
     up, down = tv.powers(len(w))
@@ -129,45 +126,41 @@ def _emit(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         h, g, row = h[order], g[order], row[order]
         keep = np.ones(len(h), bool)
         keep[1:] = (h[1:] != h[:-1]) | (row[1:] != row[:-1])
-        yield pa.record_batch([pa.array(h[keep]), pa.array(g[keep]), b["doc_id"].slice(i, j - i).take(pa.array(row[keep]))], names=["h", "g", "doc_id"])
+        yield pa.record_batch([pa.array(h[keep]), pa.array(g[keep]), b["who"].slice(i, j - i).take(pa.array(row[keep]))], names=["h", "g", "who"])
+
+
+def _count(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Documents of which nothing goes."""
+    for i, j, data, offsets in _pieces(b):
+        _, so, _ = sentences(data, offsets)
+        yield pa.record_batch([b["doc_id"].slice(i, j - i), b["text"].slice(i, j - i), pa.array(np.diff(so).astype(np.int64)), pa.array(np.zeros(j - i, np.int64))], names=["doc_id", "text", "n_sentences", "n_removed"])
 
 
 def _remove(b: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-    removals = b["later"].to_pylist()
     for i, j, data, offsets in _pieces(b):
         first, after, h, _, row = spans(data, offsets)
         starts, _, wo = tv.word_spans(data, offsets)
         sw, so, _ = sentences(data, offsets)
         covered = np.zeros(len(starts) + 1, np.int64)
-        # later places in the same document
-        order = np.lexsort((first, h, row))
-        again = np.zeros(len(h), bool)
-        again[order[1:]] = (h[order[1:]] == h[order[:-1]]) & (row[order[1:]] == row[order[:-1]])
         bounds = np.searchsorted(row, np.arange(j - i + 1))
         for k in range(i, j):
-            if removals[k]:
-                x, y = bounds[k - i], bounds[k - i + 1]
-                again[x:y] |= np.isin(h[x:y], np.array(removals[k], np.int64))
-        np.add.at(covered, first[again], 1)
-        np.subtract.at(covered, after[again], 1)
+            x, y = bounds[k - i], bounds[k - i + 1]
+            again = np.flatnonzero(np.isin(h[x:y], b["later"][k].values.to_numpy())) + x
+            np.add.at(covered, first[again], 1)
+            np.subtract.at(covered, after[again], 1)
         gone = np.cumsum(covered)[:-1] > 0
         raw, texts, count = data.tobytes(), [], np.diff(so)
         for k in range(j - i):
             x, y = wo[k], wo[k + 1]
-            if not b["text"][i + k].is_valid:
-                texts.append(None)
-            elif not gone[x:y].any():
-                texts.append(raw[offsets[k] : offsets[k + 1]].decode())
-            else:
-                # what stays: before the first word, then runs of words that are not covered
-                edges = np.flatnonzero(np.diff(np.concatenate([[True], gone[x:y], [True]])))
-                at = np.append(starts[x:y], offsets[k + 1])[edges]
-                parts = [raw[offsets[k] : starts[x]]] + [raw[p:q] for p, q in zip(at[::2], at[1::2], strict=True)]
-                texts.append(b"".join(parts).decode().rstrip())
-        # sentences of which no word stays
-        left = np.concatenate([[0], np.cumsum(~gone)])
-        whole = left[sw[1:]] == left[sw[:-1]]
-        n = np.add.reduceat(np.append(whole, False).astype(np.int64), so[:-1]) * (count > 0) if len(count) else count
+            # what stays: before the first word, then runs of words that are not covered
+            edges = np.flatnonzero(np.diff(np.concatenate([[True], gone[x:y], [True]])))
+            at = np.append(starts[x:y], offsets[k + 1])[edges]
+            parts = [raw[offsets[k] : starts[x]]] + [raw[p:q] for p, q in zip(at[::2], at[1::2], strict=True)]
+            texts.append(b"".join(parts).decode().rstrip())
+        # sentences of which words went
+        went = np.concatenate([[0], np.cumsum(gone)])
+        touched = went[sw[1:]] > went[sw[:-1]]
+        n = np.add.reduceat(np.append(touched, False).astype(np.int64), so[:-1]) * (count > 0)
         yield pa.record_batch([b["doc_id"].slice(i, j - i), pa.array(texts, pa.string()), pa.array(count.astype(np.int64)), pa.array(np.asarray(n, np.int64))], names=["doc_id", "text", "n_sentences", "n_removed"])
 
 
@@ -176,14 +169,20 @@ CLEANED = "doc_id long, text string, n_sentences long, n_removed long"
 
 def span_dedup(docs: DataFrame) -> DataFrame:
     """(doc_id, text, n_sentences, n_removed): each row's text without the words that repeat, and the
-    sentences that went whole."""
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    found = arrow_map(base.where("text IS NOT NULL"), _emit, "h long, g int, doc_id long")
-    low = F.lit(-(1 << 63))
-    # ids are their own order; the count is that of documents, as each gives a hash once
-    repeated = found.groupBy("h", "g").agg(F.min(F.coalesce("doc_id", low)).alias("first_id"), F.max(F.coalesce("doc_id", low)).alias("last_id")).where("last_id > first_id").select("h", "g", "first_id")
-    repeated = written(repeated, "repeated")
-    later = found.join(repeated, ["h", "g"]).where(F.col("doc_id") > F.col("first_id")).select("doc_id", "h")
-    later = written(later.groupBy(F.col("doc_id").alias("_id")).agg(F.collect_set("h").alias("later")), "later")
-    joined = base.join(later, F.col("doc_id") == F.col("_id"), "left").select("doc_id", "text", "later")
-    return arrow_map(joined, _remove, CLEANED)
+    number of sentences that went, whole or in part."""
+    nameless = F.xxhash64("text").bitwiseAND(F.lit((1 << 62) - 1)) - F.lit(1 << 62) - F.lit(1 << 62)
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("who", F.coalesce("doc_id", nameless))
+    found = written(arrow_map(base.where("text IS NOT NULL"), _emit, "h long, g int, who long"), "spans")
+    # a document gives a hash once
+    groups = found.groupBy("h", "g").agg(F.min("who").alias("first"), F.max("who").alias("last"), F.count("*").alias("n"))
+    repeated = written(groups.where("last > first").select("h", "g", "first", "n"), "repeated")
+    later = with_groups(found, repeated, ["h", "g"], "n", found.count()).where(F.col("who") > F.col("first"))
+    later = written(later.groupBy("who").agg(F.collect_set("h").alias("later")), "later")
+    ids = later.select("who")
+    if is_small(ids, 8):
+        ids = F.broadcast(ids)
+        clean, rest = base.join(ids, "who", "left_anti"), base.join(ids, "who", "left_semi").join(later, "who")
+    else:
+        joined = base.join(later, "who", "left")
+        clean, rest = joined.where("later IS NULL"), joined.where("later IS NOT NULL")
+    return arrow_map(clean.select("doc_id", "text"), _count, CLEANED).unionByName(arrow_map(rest.select("doc_id", "text", "later"), _remove, CLEANED))
