@@ -198,3 +198,23 @@ def test_schema_of_stages_keeps_columns_with_clashing_names(spark):
         out = stage(d)
         assert out.columns == d.columns and all(r["_source"] == "kept" and r["key"] == 5 and r["digest"] == "d" for r in out.collect())
     assert SCHEMA.count(",") + 1 == len(d.columns) - 4
+
+
+# ---- fingerprints: the next document, over any distribution of ids ----
+
+
+def test_next_documents_over_ranges(spark):
+    import hashlib
+
+    from trisift.llm import fingerprints
+
+    rng = random.Random(15)
+    ids = [rng.randrange(50) for _ in range(60)] + [10**15 + i for i in range(80)] + [-(2**62), 2**62, None, None]
+    rows = [(i, f"text {k} " + " ".join(f"w{rng.randrange(99)}" for _ in range(20)), "s") for k, i in enumerate(ids)] + [(7, "same row", "s")] * 30
+    spark.conf.set("spark.sql.shuffle.partitions", "13")
+    got = fingerprints.fingerprint_documents(frame(spark, rows)).collect()
+    spark.conf.set("spark.sql.shuffle.partitions", "4")
+    hashes = {r["t"]: r["h"] for r in spark.createDataFrame([(t,) for _, t, _ in rows], "t string").distinct().withColumn("h", F.xxhash64("t")).collect()}
+    order = sorted(rows, key=lambda r: (r[0] is None, -(r[0] or 0), hashes[r[1]]))
+    want = [(i, len(t), hashlib.sha256((t[: len(t) - len(t) // 2] + f[: len(t) // 2]).encode()).hexdigest()) for (i, t, _), (_, f, _) in zip(order, order[1:] + order[:1])]
+    assert sorted(((r["doc_id"], r["n_chars"], r["edited_sha256"]) for r in got), key=repr) == sorted(want, key=repr)

@@ -6,7 +6,7 @@ all documents, until that one holds a shingle of its own (optimal densification)
 BITS bits are stored; likeness is the share of equal bins, less what chance adds to it.
 
 Defined cases: a null text counts as empty; a text without words has the empty fingerprint, which is like
-itself (1) and unlike any other (0); rows with one id follow each other in the order of their texts; a
+itself (1) and unlike any other (0); rows with one id follow each other in the order of hashes of their texts; a
 null id comes after all others; the only document of a table is its own next; an empty table gives an
 empty result; further columns are not read.
 """
@@ -14,7 +14,6 @@ empty result; further columns are not read.
 from __future__ import annotations
 
 import hashlib
-from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -119,29 +118,50 @@ def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield _piece(rows)
 
 
+def _places(d: DataFrame, n: int) -> list[tuple[int, int]]:
+    """The least (nk, th) of each of at most n ranges of about equal numbers of rows, in order: one job over
+    the keys alone, one row of it for each range."""
+    dealt = d.select("nk", "th").repartitionByRange(n, "nk", "th").groupBy(F.spark_partition_id()).agg(F.min(F.struct("nk", "th")).alias("lo"))
+    return sorted((r["lo"]["nk"], r["lo"]["th"]) for r in dealt.collect())
+
+
+def _placed(d: DataFrame, lows: list[tuple[int, int]]) -> DataFrame:
+    """d with the range (place) of each row: equal steps of nk lead, by an equi-join with a broadcast row for
+    each, to the few ranges that begin before or in a step."""
+    first, last = float(lows[0][0]), float(lows[-1][0])
+    steps = 4 * len(lows)
+    width = max((last - first) / steps, 1.0)
+    step_of = lambda nk: int(min(float(steps), max(0.0, (float(nk) - first) / width)))
+    held: dict[int, list[tuple[int, int, int]]] = {k: [] for k in range(steps + 1)}
+    for i, (nk, th) in enumerate(lows):
+        end = step_of(lows[i + 1][0]) if i + 1 < len(lows) else steps
+        for k in range(step_of(nk), end + 1):
+            held[k].append((nk, th, i))
+    table = d.sparkSession.createDataFrame([(k, v) for k, v in held.items()], "_step int, _lows array<struct<nk:long,th:long,place:int>>")
+    step = F.floor(F.least(F.lit(float(steps)), F.greatest(F.lit(0.0), (F.col("nk").cast("double") - F.lit(first)) / F.lit(width)))).cast("int")
+    before = F.filter("_lows", lambda x: (x["nk"] < F.col("nk")) | ((x["nk"] == F.col("nk")) & (x["th"] <= F.col("th"))))
+    return d.withColumn("_step", step).join(F.broadcast(table), "_step").withColumn("place", F.coalesce(F.array_max(F.transform(before, lambda x: x["place"])), F.lit(0))).drop("_step", "_lows")
+
+
 def fingerprint_documents(docs: DataFrame) -> DataFrame:
     """Fingerprints of every text and of its edited text (see `edited`; the next document is the next in
     descending id, after the last the first), and how like they are.
 
-    Documents are dealt to partitions by ranges of their ids, one shuffle of the texts; the first document
-    of each range is also sent to the range before it, whose last document it follows. Which those are is
-    found by one aggregation over the ids, a row for each partition."""
+    Documents are dealt to ranges of their ids (and of their texts' hashes, among rows with one id), one
+    shuffle of the texts; the first document of each range is also sent to the range before it, whose last
+    document it follows. Which those are comes with the ranges, a row for each."""
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    lowest = F.lit(-(1 << 63))
-    d = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.col("doc_id").cast("long"), lowest).alias("key"))
-    cuts = sorted({int(x) for x in d.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("double").alias("x")).approxQuantile("x", [i / n for i in range(1, n)], 0.25 / n)}) if n > 1 else []
-    # descending ids: range 0 has the largest
-    place = F.lit(len(cuts)) - F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in cuts]) if cuts else F.array().cast("array<long>"), lambda c: c <= F.col("key")))
-    d = d.withColumn("place", place)
-    heads = sorted((r["place"], r["head"]) for r in d.select("place", "key").groupBy("place").agg(F.max("key").alias("head")).collect())
-    # (head, the range that it follows): the range before it, for the first head the last range
-    follows = [(key, heads[i - 1][0]) for i, (_, key) in enumerate(heads)]
-    follows.sort()
-    keys = [k for k, _ in follows]
-    assert all(bisect_right(keys, k) for k in keys)
-    sent = F.create_map(*[x for k, p in follows for x in (F.lit(k).cast("long"), F.lit(p))]) if follows else F.lit(None).cast("map<bigint,int>")
-    dealt = d.withColumn("_to", F.explode(F.array_compact(F.array(F.struct(F.col("place").alias("place"), F.lit(True).alias("own")), F.when(F.element_at(sent, F.col("key")).isNotNull(), F.struct(F.element_at(sent, F.col("key")).alias("place"), F.lit(False).alias("own")))))))
-    dealt = dealt.select("doc_id", "text", "key", F.col("_to.place").alias("place"), F.col("_to.own").alias("own"))
-    ordered = dealt.repartitionById(n, F.col("place")).sortWithinPartitions("place", F.desc("own"), F.desc("key"), "text")
+    # ascending nk is descending id, null last
+    key = F.bitwise_not(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))))
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).select("*", key.alias("nk"), F.xxhash64("text").alias("th"))
+    lows = _places(d, n)
+    if not lows:
+        return spark.createDataFrame([], SCHEMA)
+    # a range's first document goes to the range before it, the first range's to the last
+    heads = spark.createDataFrame([(nk, th, (i - 1) % len(lows)) for i, (nk, th) in enumerate(lows)], "nk long, th long, before int")
+    to = F.array_compact(F.array(F.struct("place", F.lit(True).alias("own")), F.when(F.col("before").isNotNull(), F.struct(F.col("before").alias("place"), F.lit(False).alias("own")))))
+    dealt = _placed(d, lows).join(F.broadcast(heads), ["nk", "th"], "left").withColumn("_to", F.explode(to))
+    dealt = dealt.select("doc_id", "text", "nk", "th", F.col("_to.place").alias("place"), F.col("_to.own").alias("own"))
+    ordered = dealt.repartitionById(n, F.col("place")).sortWithinPartitions("place", F.desc("own"), "nk", "th")
     return ordered.select("doc_id", "text", "own").mapInArrow(_walk, SCHEMA)
