@@ -10,7 +10,8 @@ from trisift.llm.common import written
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose text is in a language; those without a letter go."""
+    """Documents whose text is in a language: those without a letter, and those less likely under their own
+    mixture of languages than under a background, go."""
     return language.in_a_language(docs)
 
 
