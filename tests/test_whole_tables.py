@@ -11,7 +11,7 @@ DATA = "/root/testdata"
 def test_the_default_lattice_of_whole_meshes_grows_with_the_table(spark):
     for sf in ("sf0.001", "sf0.01", "sf0.1"):
         rows = duckdb.sql(f"SELECT count(*) FROM '{DATA}/{sf}/orders.parquet'").fetchall()[0][0]
-        n = meshes.whole_lattice(spark.read.parquet(f"{DATA}/{sf}/orders.parquet"))
+        n = meshes.lattice_size(spark.read.parquet(f"{DATA}/{sf}/orders.parquet"))
         assert n * n <= rows < (n + 1) * (n + 1)
 
 

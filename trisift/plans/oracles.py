@@ -57,7 +57,7 @@ SELECT count(*) AS elements, max(longest2)::BIGINT AS longest2, min(shortest2)::
     )
 
 
-_COUNT = "(SELECT (CASE WHEN count(*) >= 100000 THEN 90 WHEN count(*) >= 10000 THEN 45 ELSE 38 END)::BIGINT AS n FROM orders)"
+_COUNT = "(SELECT floor(sqrt(count(*)))::BIGINT AS n FROM orders)"
 
 GRID_KINDS = (
     "SELECT * FROM ("
@@ -113,15 +113,11 @@ def _class_rows(sides: tuple[str, ...]) -> str:
     return " UNION ALL ".join(f"SELECT '{v}' AS variance, {p} AS degree, '{side}' AS side, tests FROM {_tests(v, None, p, side)}" for side in sides for v in ("LV", "HV") for p in (1, 2, 3))
 
 
-_LADDER = {0: (19, 45, 90), 1: (38, 90, 179), 2: (None, 122, 358)}
-
-
 def _rung(i: int) -> str:
-    a, b, c = _LADDER[i]
-    return f"CASE WHEN count(*) >= 100000 THEN {c} WHEN count(*) >= 10000 THEN {b} ELSE {a if a else 'NULL'} END"
+    return f"floor(sqrt(count(*)))::BIGINT // {4 >> i}"
 
 
-TESTS_RATIO = "SELECT *, " + _scaled("point_tests::DOUBLE / element_tests") + " AS ratio_e6 FROM (" + " UNION ALL ".join(f"SELECT 2 * n * n AS elements, a.tests AS point_tests, e.tests AS element_tests FROM (SELECT ({_rung(i)})::BIGINT AS n FROM orders) AS z, {_tests('LV', _rung(i), 1, 'point')} AS a, {_tests('LV', _rung(i), 1, 'element')} AS e" for i in range(3)) + ") WHERE elements IS NOT NULL"
+TESTS_RATIO = "SELECT *, " + _scaled("point_tests::DOUBLE / element_tests") + " AS ratio_e6 FROM (" + " UNION ALL ".join(f"SELECT 2 * n * n AS elements, a.tests AS point_tests, e.tests AS element_tests FROM (SELECT ({_rung(i)})::BIGINT AS n FROM orders) AS z, {_tests('LV', _rung(i), 1, 'point')} AS a, {_tests('LV', _rung(i), 1, 'element')} AS e" for i in range(3)) + ")"
 
 TESTS_GROWTH = f"SELECT elements, {_scaled('(point_tests::DOUBLE / lag(point_tests) OVER w) / (elements::DOUBLE / lag(elements) OVER w)', 4)} AS point_e4, {_scaled('(element_tests::DOUBLE / lag(element_tests) OVER w) / (elements::DOUBLE / lag(elements) OVER w)', 4)} AS element_e4 FROM ({TESTS_RATIO}) WINDOW w AS (ORDER BY elements)"
 

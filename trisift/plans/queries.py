@@ -18,16 +18,20 @@ from ..sources.mesh import FLAT, Mesh, grid_points
 from ..streaming import updates as streams
 
 _kept: dict = {}
+#: Meshes held at a time.
+KEPT = 8
 
 
 def mesh_of(spark: SparkSession, sf_dir: str, n: int | None = None, variance: str = "LV", repair: bool = False) -> Mesh:
-    """Meshes are built once in a session: many queries share them."""
+    """Meshes are built once in a session: many queries share them. n: by default what all orders fill."""
     key = (spark.sparkContext.applicationId, id(spark.sparkContext), sf_dir, n, variance, repair)
     if key not in _kept:
         if variance == "ST":
             _kept[key] = meshes.build(meshes.structured_sites(spark, n), n)
         else:
             _kept[key] = meshes.mesh_class(spark, sf_dir, n, variance, repair=repair)
+        while len(_kept) > KEPT:  # the eldest; who still reads it builds it again
+            _kept.pop(next(iter(_kept))).elements.unpersist()
     return _kept[key]
 
 
@@ -55,7 +59,7 @@ def _orders(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def whole_mesh(spark: SparkSession, sf_dir: str, variance: str = "LV") -> Mesh:
     """The mesh of all orders that fill a square."""
-    return mesh_of(spark, sf_dir, meshes.whole_lattice(_orders(spark, sf_dir)), variance)
+    return mesh_of(spark, sf_dir, meshes.lattice_size(_orders(spark, sf_dir)), variance)
 
 
 # ---- kernel ----
@@ -127,14 +131,14 @@ def edge_quantiles(variance: str):
 
 def mesh_check(spark: SparkSession, sf_dir: str) -> DataFrame:
     o = _orders(spark, sf_dir)
-    n = meshes.whole_lattice(o)
+    n = meshes.lattice_size(o)
     return stats.mesh_check(meshes.split_quads(meshes.order_sites(o, n), n, ids=True), n, n * n)
 
 
 def delaunay_violations(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The graded mesh before and after its repair."""
     o = _orders(spark, sf_dir)
-    n = meshes.whole_lattice(o)
+    n = meshes.lattice_size(o)
     e = meshes.split_quads(meshes.graded(meshes.order_sites(o, n), n), n, ids=True)
     before = delaunay.bad_edges(e, n).agg(F.count("*").alias("c")).select((F.col("c") > 0).alias("had_any"))
     after = delaunay.bad_edges(delaunay.repair_flips(e, n), n).agg(F.count("*").alias("violations"))
@@ -145,7 +149,7 @@ def delaunay_tiles_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Triangles of the sites' tile-wise triangulation, well inside the square, that the mesh lacks; and how
     many there are."""
     o = _orders(spark, sf_dir)
-    n = meshes.whole_lattice(o)
+    n = meshes.lattice_size(o)
     sites = meshes.order_sites(o, n)
     tri = delaunay.delaunay_tiles(sites.select(F.col("key").alias("id"), (F.col("gx") / float(n * 1024)).alias("x"), (F.col("gy") / float(n * 1024)).alias("y")), 0.25, 4.0 / n)
     far = lambda c: (F.col(c) > 0.1) & (F.col(c) < 0.9)
@@ -192,9 +196,10 @@ def tests_of(side: str):
 
 
 def ladder(spark: SparkSession, sf_dir: str) -> list[int]:
-    """Lattice sizes that the table of orders carries (three at each scale factor)."""
+    """Lattice sizes: the one that the table of orders fills, its half, its quarter (a sixteenth of the
+    elements), all from all orders."""
     n = meshes.lattice_size(_orders(spark, sf_dir))
-    return {38: [19, 38], 45: [45, 90, 122], 90: [90, 179, 358]}[n]
+    return [n // 4, n // 2, n]
 
 
 def tests_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:

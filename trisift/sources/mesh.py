@@ -39,13 +39,14 @@ def cents(v: str) -> Column:
 
 
 def order_sites(orders: DataFrame, n: int) -> DataFrame:
-    """(key, i, j, gx, gy) of the n x n lattice, displaced by what the orders' prices, dates and customers
-    give, -256..255 units."""
+    """(key, i, j, gx, gy) of the n x n lattice: each order belongs to the site of its key modulo n^2, which is
+    displaced by what its orders' prices, dates and customers give together, -256..255 units. All orders
+    count, however coarse the lattice."""
     day = F.datediff(F.col("o_orderdate").cast("date"), F.lit("1970-01-01").cast("date")).cast("long")
-    jx = F.pmod(cents("o_totalprice"), F.lit(512)) - 256
-    jy = F.pmod(day * 131 + F.col("o_custkey") * 17, F.lit(512)) - 256
-    key = F.col("o_orderkey").cast("long")
-    return orders.where(F.col("o_orderkey") < n * n).select(key.alias("key"), jx.cast("long").alias("jx"), jy.cast("long").alias("jy")).transform(lambda d: lattice(d, n))
+    key = F.pmod(F.col("o_orderkey").cast("long"), F.lit(n * n).cast("long"))
+    own = orders.select(key.alias("key"), cents("o_totalprice").alias("v"), (day * 131 + F.col("o_custkey") * 17).alias("w")).groupBy("key").agg(F.sum("v").alias("v"), F.sum("w").alias("w"))
+    jx, jy = ((F.pmod(F.col(c), F.lit(512)) - 256).cast("long") for c in ("v", "w"))
+    return own.select("key", jx.alias("jx"), jy.alias("jy")).transform(lambda d: lattice(d, n))
 
 
 def line_site() -> Column:
@@ -150,12 +151,6 @@ def longest_edge(elements: DataFrame, period: int) -> float:
 
 
 def lattice_size(orders: DataFrame) -> int:
-    """Lattice size that a table of orders carries at the three scale factors of the tests."""
-    rows = orders.count()
-    return 90 if rows >= 100_000 else 45 if rows >= 10_000 else 38
-
-
-def whole_lattice(orders: DataFrame) -> int:
     """Size of the largest square lattice that the table of orders fills, whatever its size."""
     return isqrt(orders.count())
 
@@ -180,10 +175,11 @@ def mesh_class(spark: SparkSession, sf_dir: str, n: int | None = None, variance:
     """The periodic mesh of an n x n lattice: low variance, or graded for high variance (repaired to a
     Delaunay mesh if asked)."""
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select("o_orderkey", "o_totalprice", "o_orderdate", "o_custkey")
-    n = n or lattice_size(orders)
-    sites = order_sites(orders, n)
-    if sites.count() < n * n:
+    whole = lattice_size(orders)
+    n = n or whole
+    if n > whole:
         raise ValueError(f"the table has fewer than the {n * n} orders that a lattice of {n} needs")
+    sites = order_sites(orders, n)
     return build(graded(sites, n, beta) if variance == "HV" else sites, n, repair=repair)
 
 
@@ -205,17 +201,16 @@ def grid_points(mesh: Mesh, degree: int, rule: list[tuple[float, float, float]]
 
 def sql_mesh(variance: str = "LV", size: str | None = None) -> str:
     """CTEs p (n, period), sites, elements `el`, `sc` (s) of the mesh before repair."""
-    size = size or "CASE WHEN count(*) >= 100000 THEN 90 WHEN count(*) >= 10000 THEN 45 ELSE 38 END"
+    size = size or "floor(sqrt(count(*)))"
     size = f"max({size})" if size.isdigit() else size  # one row, whatever the size says
     grade = lambda g: f"CAST(floor((floor({g} / period::DOUBLE) + (({g} / period::DOUBLE - floor({g} / period::DOUBLE)) + 1.0::DOUBLE * ({g} / period::DOUBLE - floor({g} / period::DOUBLE)) * (1 - ({g} / period::DOUBLE - floor({g} / period::DOUBLE))) * (1 - 2 * ({g} / period::DOUBLE - floor({g} / period::DOUBLE))))) * period::DOUBLE + 0.5) AS BIGINT)"
     gx, gy = (grade("gx0"), grade("gy0")) if variance == "HV" else ("gx0", "gy0")
     if variance == "ST":
         sites = "SELECT key, key // n AS i, key % n AS j, n, period, (key // n) * 1024 AS gx0, (key % n) * 1024 AS gy0 FROM p, range(0, (SELECT n * n FROM p)) AS r(key)"
     else:
-        sites = """SELECT o_orderkey AS key, o_orderkey // n AS i, o_orderkey % n AS j, n, period,
-         (o_orderkey // n) * 1024 + (CAST(floor(o_totalprice * 100 + 0.5) AS BIGINT) % 512) - 256 AS gx0,
-         (o_orderkey % n) * 1024 + (date_diff('day', DATE '1970-01-01', o_orderdate::DATE) * 131 + o_custkey * 17) % 512 - 256 AS gy0
-  FROM orders, p WHERE o_orderkey < n * n"""
+        sites = """SELECT key, key // n AS i, key % n AS j, n, period, (key // n) * 1024 + v % 512 - 256 AS gx0, (key % n) * 1024 + w % 512 - 256 AS gy0
+  FROM (SELECT o_orderkey % (n * n) AS key, n, period, sum(CAST(floor(o_totalprice * 100 + 0.5) AS BIGINT))::BIGINT AS v,
+               sum(date_diff('day', DATE '1970-01-01', o_orderdate::DATE) * 131 + o_custkey * 17)::BIGINT AS w FROM orders, p GROUP BY ALL)"""
     det = "ux * (vy * sw - wy * sv) - uy * (vx * sw - wx * sv) + su * (vx * wy - wx * vy)"
     return f"""
 p AS (SELECT n, n * 1024 AS period FROM (SELECT ({size})::BIGINT AS n FROM orders)),
