@@ -14,8 +14,11 @@ from ..sources.mesh import STEP, framed, in_circle
 
 
 def shared_folder(spark: SparkSession) -> str:
+    """The folder named in spark.checkpoint.dir; on one machine, where a session has none, one of our own."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="trisift-")
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")

@@ -20,9 +20,12 @@ from ..functions.kernel import stencil_width
 from ..sources.mesh import FLAT, Mesh, grid_points
 from .delaunay import cut_lineage
 from .grid import candidates_brute, candidates_by_element, candidates_by_point, ghosts
-from .patches import bisect_histogram, coverage, footprint, reduce_partials, with_patch
+from .patches import bisect_histogram, coverage, reduce_partials, with_patch
 from .stats import with_bbox
-from .tiles import TileSums, tile_sums
+from .tiles import TileSums, box_pairs, cells_of, element_boxes, tile_sums, touches
+
+#: Elements of a patch, about, and the least number of patches: what one task holds doesn't grow with the mesh.
+PER_PATCH, LEAST_PATCHES = 4000, 16
 
 PARTIAL = "patch int, pid long, v double, tests long, hits long, pieces long, flops long"
 
@@ -30,25 +33,36 @@ PARTIAL = "patch int, pid long, v double, tests long, hits long, pieces long, fl
 @dataclass(frozen=True)
 class Config:
     """degree of the field; smoothness k and scale h of the kernel (degree and longest edge unless given);
-    boundary 'periodic' or 'one_sided'; patches; cell sizes over the longest edge; integrator 'rule' or
-    'moments'."""
+    boundary 'periodic' or 'one_sided'; patches (by default as many as keep PER_PATCH elements in each); cell
+    sizes over the longest edge; integrator 'rule' or 'moments'; deal: point-major points by 'patch' or, as the
+    plain baseline has it, 'strided' over as many blocks."""
 
     degree: int = 1
     k: int | None = None
     h: float | None = None
     boundary: str = "periodic"
-    patches: int = 16
+    patches: int | None = None
     stages: int = 1
     reduce_by: str = "point"
     cp_factor: float = 1.0
     ce_factor: float = 0.5
     integrator: str = "rule"
+    deal: str = "patch"
 
     def stencil(self, s: float) -> Stencil:
         k = self.degree if self.k is None else self.k
         return Stencil(self.degree, k, self.h or s, self.boundary == "one_sided", self.integrator == "moments")
 
 
+def sized(mesh: Mesh, cfg: Config) -> Config:
+    """cfg with its number of patches; stencils as wide as the periodic domain are refused, as they would meet
+    themselves."""
+    width = cfg.stencil(mesh.s).search
+    if mesh.periodic and width >= 1:
+        raise ValueError(f"a stencil of width {width:.2f} doesn't fit the unit square: take a finer mesh")
+    return cfg if cfg.patches else replace(cfg, patches=max(LEAST_PATCHES, -(-2 * mesh.n * mesh.n // PER_PATCH)))
+
+
 def _patched(mesh: Mesh, cfg: Config, patches: DataFrame | None) -> DataFrame:
     """Elements (eid, patch, ax .. cy): patches as given (eid, patch), or by look-up of coarse cells."""
     if patches is None:
@@ -74,6 +88,7 @@ def partials_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(),
     """Partial solutions (patch, pid, v, tests, hits, pieces, flops) in element-major order: each patch's task
     holds its elements and pushes to the points of its scratch solution. A point that several copies bring
     to a patch has several rows."""
+    cfg = sized(mesh, cfg)
     st = cfg.stencil(mesh.s)
     elements = _patched(mesh, cfg, patches)
     points = points if points is not None else grid_points(mesh, cfg.degree)
@@ -92,13 +107,17 @@ def partials_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(),
 
 def partials_point_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), points: DataFrame | None = None, patches: DataFrame | None = None) -> DataFrame:
     """The same in point-major order: each patch's task holds its points and gathers from all elements within
-    reach, their ring of halo cells included; its sums are final."""
+    reach, their ring of halo cells included; its sums are final. Strided blocks hold points from everywhere
+    and so reach all elements: that form is the baseline for comparisons, not for large meshes."""
+    cfg = sized(mesh, cfg)
     st = cfg.stencil(mesh.s)
-    patched = _patched(mesh, cfg, patches)
-    if points is None:
+    if cfg.deal == "strided":
+        owned = (points if points is not None else grid_points(mesh, cfg.degree)).select(F.pmod("pid", F.lit(cfg.patches)).cast("int").alias("patch"), "pid", "eid", "x", "y")
+    elif points is None:
+        patched = _patched(mesh, cfg, patches)
         owned = grid_points(Mesh(patched, mesh.n, mesh.s, mesh.periodic), cfg.degree, keep=("patch",))
     else:
-        owned = points.select("pid", "eid", "x", "y").join(patched.select("eid", "patch"), "eid")
+        owned = points.select("pid", "eid", "x", "y").join(_patched(mesh, cfg, patches).select("eid", "patch"), "eid")
     elements = mesh.elements.select("eid", *FLAT).join(modes.select("eid", "coef"), "eid")
     cp = mesh.s * cfg.cp_factor
     if cp < mesh.s:
@@ -119,6 +138,7 @@ def partials_point_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), p
 
 def filter_element_major(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), points: DataFrame | None = None, patches: DataFrame | None = None, cores: int = 4) -> DataFrame:
     """(pid, v, tests, hits, pieces): overlapped tiling, then the reduction that cfg asks for."""
+    cfg = sized(mesh, cfg)
     parts = partials_element_major(mesh, modes, cfg, points, patches)
     if cfg.reduce_by == "owner":
         patches = patches if patches is not None else bisect_histogram(mesh, cfg.patches)
@@ -164,10 +184,30 @@ def filter_relational(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), poin
     return rows.groupBy("pid").agg(*[F.sum(c).alias(c) for c in ("v", "tests", "hits", "pieces")])
 
 
+def footprint_tiles(mesh: Mesh, points: DataFrame, patches: DataFrame, w: float, variant: str = "candidate") -> DataFrame:
+    """(patch, pid), once each, as patches.footprint gives them, but found in tiles: pairs of points and elements
+    stay in a patch's task, in chunks; only the points that it touches leave it."""
+    elements = mesh.elements.select("eid", *FLAT).join(patches.select("eid", "patch"), "eid")
+    small, c = mesh.s / 2, max(mesh.s / 2, w / 2)
+    p = ghosts(points.select("pid", "x", "y"), "x", "y", w / 2 + 3 * mesh.s, mesh.periodic).select("pid", (F.col("x") + F.col("shift_x")).alias("x"), (F.col("y") + F.col("shift_y")).alias("y"))
+    p = p.withColumns({"cell_x": F.floor(F.col("x") / c).cast("int"), "cell_y": F.floor(F.col("y") / c).cast("int")})
+    seen = p.join(coverage(elements, w / 2 + small, c), ["cell_x", "cell_y"]).select(F.col("patch").alias("tile"), "pid", "x", "y")
+
+    def run(key: tuple, ee: pd.DataFrame, pp: pd.DataFrame) -> pd.DataFrame:
+        corners, x, y, pid = ee[list(FLAT)].to_numpy(), *(pp[k].to_numpy() for k in ("x", "y", "pid"))
+        held = np.zeros(len(pp), bool)
+        if len(ee) and len(pp):
+            for e, i in box_pairs(cells_of(x, y, small), element_boxes(corners, w, small)):
+                held[i[touches(corners[e], x[i], y[i], w / 2, variant == "true")]] = True
+        return pd.DataFrame({"patch": key[0], "pid": np.unique(pid[held])})
+
+    return elements.select("patch", *FLAT).groupBy("patch").cogroup(seen.groupBy("tile")).applyInPandas(run, "patch int, pid long")
+
+
 def colours(mesh: Mesh, points: DataFrame, patches: DataFrame, w: float) -> dict[int, int]:
     """Colour of each patch, greedily in their order, such that footprints of one colour share no point. Only
     the pairs of patches that overlap reach the driver."""
-    feet = footprint(mesh, points, patches, w)
+    feet = cut_lineage(footprint_tiles(mesh, points, patches, w), "feet")
     pairs = feet.alias("a").join(feet.alias("b"), "pid").where("a.patch < b.patch").select(F.col("a.patch").alias("a"), F.col("b.patch").alias("b")).distinct().collect()
     out: dict[int, int] = {}
     for p in sorted(r["patch"] for r in patches.select("patch").distinct().collect()):
@@ -179,6 +219,7 @@ def colours(mesh: Mesh, points: DataFrame, patches: DataFrame, w: float) -> dict
 def filter_pipelined(mesh: Mesh, modes: DataFrame, cfg: Config = Config(), points: DataFrame | None = None, patches: DataFrame | None = None) -> DataFrame:
     """(pid, v): one shared solution and no scratch: patches of one colour add to it together, colours follow
     one another, each waiting for the one before."""
+    cfg = sized(mesh, cfg)
     st = cfg.stencil(mesh.s)
     pts = (points if points is not None else grid_points(mesh, cfg.degree)).select("pid", "eid", "x", "y")
     patches = patches if patches is not None else bisect_histogram(mesh, cfg.patches)

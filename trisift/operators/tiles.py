@@ -67,6 +67,19 @@ def point_boxes(x: np.ndarray, y: np.ndarray, w: float, c: float) -> np.ndarray:
     return np.stack([np.floor((x - w / 2) / c) - 1, np.floor((x + w / 2) / c) + 1, np.floor((y - w / 2) / c) - 1, np.floor((y + w / 2) / c) + 1], 1).astype(np.int64)
 
 
+def touches(corners: np.ndarray, x: np.ndarray, y: np.ndarray, half: float, exact: bool) -> np.ndarray:
+    """For pairs of an element and a point whether the element's box, grown by half a stencil, holds the point
+    or, if exact, the stencil's square and the element overlap (separating axes)."""
+    cx, cy = corners[:, 0::2], corners[:, 1::2]
+    if not exact:
+        return (x >= cx.min(1) - half) & (x <= cx.max(1) + half) & (y >= cy.min(1) - half) & (y <= cy.max(1) + half)
+    out = (cx.min(1) - x < half) & (cx.max(1) - x > -half) & (cy.min(1) - y < half) & (cy.max(1) - y > -half)
+    for a, b in ((0, 1), (1, 2), (2, 0)):
+        dx, dy = cx[:, b] - cx[:, a], cy[:, a] - cy[:, b]
+        out &= dy * (x - cx[:, a]) + dx * (y - cy[:, a]) + half * (np.abs(dy) + np.abs(dx)) > 0
+    return out
+
+
 def tile_sums(st: Stencil, order: str, corners: np.ndarray, coef: np.ndarray, px: np.ndarray, py: np.ndarray, cell: float) -> TileSums:
     """Sums over a tile in element-major order (elements ask for points) or point-major order (points ask for
     elements). Corners and points are in one frame: copies are already shifted."""

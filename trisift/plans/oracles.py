@@ -6,7 +6,7 @@ from __future__ import annotations
 import re
 
 from ..sources.mesh import sql_mesh, sql_points
-from .queries import ELEMENTS, OFFSET, RADIUS, SMALL, SWEEP, TOY
+from .queries import ELEMENTS, OFFSET, PATCH_COUNTS, RADIUS, SMALL, SWEEP, TOY
 
 #: Weights of the kernels' B-splines for k = 1, 2, 3, as numerators over one denominator each.
 COEFFICIENTS = {1: ([-1, 14, -1], 12), 2: ([37, -388, 2622, -388, 37], 1920), 3: ([-82, 933, -5514, 24446, -5514, 933, -82], 15120)}
@@ -232,8 +232,8 @@ def _feet(k: int, size: str | None = None, true: bool = False) -> str:
 
 FOUR = f"{_feet(4)} SELECT partials, count(*) AS points FROM (SELECT pid, count(*) AS partials FROM feet GROUP BY pid) GROUP BY partials"
 OVERHEAD = " UNION ALL ".join(f"SELECT '{v}' AS variant, partials, 6 * n * n AS points FROM ({_feet(16, true=v == 'true')} SELECT count(*) AS partials FROM feet), {_COUNT}" for v in ("candidate", "true"))
-OVERHEAD_SIZE = " UNION ALL ".join(f"SELECT 2 * n * n AS elements, partials, 6 * n * n AS points FROM ({_feet(16, _rung(i))} SELECT count(*) AS partials FROM feet), (SELECT ({_rung(i)})::BIGINT AS n FROM orders)" for i in (0, 1))
-COUNT_SWEEP = " UNION ALL ".join(f"SELECT {k} AS patches, partials FROM ({_feet(k)} SELECT count(*) AS partials FROM feet)" for k in (1, 4, 16, 64))
+OVERHEAD_SIZE = " UNION ALL ".join(f"SELECT 2 * n * n AS elements, partials, 6 * n * n AS points FROM ({_feet(16, _rung(i))} SELECT count(*) AS partials FROM feet), (SELECT ({_rung(i)})::BIGINT AS n FROM orders)" for i in range(3))
+COUNT_SWEEP = " UNION ALL ".join(f"SELECT {k} AS patches, partials FROM ({_feet(k)} SELECT count(*) AS partials FROM feet)" for k in PATCH_COUNTS)
 
 PATCH_SHAPE = f"""{_mesh()}, {_bisect(16)},
 side2 AS (SELECT patch, period, unnest([{{'ux': agx, 'uy': agy, 'vx': bgx, 'vy': bgy}}, {{'ux': bgx, 'uy': bgy, 'vx': cgx, 'vy': cgy}}, {{'ux': cgx, 'uy': cgy, 'vx': agx, 'vy': agy}}]) AS e FROM el JOIN patch_of USING (eid)),
@@ -287,6 +287,22 @@ WITH v AS (SELECT event_id % 100 AS eid, ts, value FROM events), t AS (SELECT (e
 SELECT t.eid, t.ts, CAST(floor(value * 100 + 0.5) AS BIGINT) AS value_e2 FROM t ASOF LEFT JOIN v ON t.eid = v.eid AND t.ts >= v.ts"""
 
 
+#: Sums of both sides of every box, over all of them.
+def _widths(side: str, degree: int, c: str) -> str:
+    return f"(SELECT avg(r - l + 1) AS v FROM ({_mesh(degree=degree)}, {_grids(c, side, f'{3 * degree + 1} * s')} SELECT l, r FROM boxes))"
+
+
+SEARCH_SPACE = " UNION ALL ".join(f"SELECT {p} AS degree, {3 * p + 3} AS point_bound, {3 * p + 2} AS element_bound, {_scaled('a.v', 3)} AS point_e3, {_scaled('b.v / 2', 3)} AS element_e3 FROM {_widths('point', p, 's')} AS a, {_widths('element', p, 's * 0.5::DOUBLE')} AS b" for p in (1, 2, 3))
+EDGE_HISTOGRAM = f"{_mesh()} SELECT floor(sqrt(longest2::DOUBLE) / 64.0::DOUBLE)::INT AS bin, count(*) AS elements FROM len GROUP BY 1"
+WITH_EVENTS = f"{_mesh()}, {_INSIDE} SELECT count(*) FILTER (eid IN (SELECT eid FROM loc)) AS hit, count(*) FILTER (eid NOT IN (SELECT eid FROM loc)) AS missed FROM el"
+EVENTS_BY_DAY = "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, sum(regexp_extract(props, '\"k\": *(-?[0-9]+)', 1)::BIGINT)::BIGINT AS k, count(*) AS events FROM events GROUP BY 1, 2"
+METRICS_ROLLUP = f"SELECT variance, side, sum(tests)::BIGINT AS tests FROM ({_class_rows(('point', 'element'))}) GROUP BY ROLLUP (variance, side)"
+METRICS_SETS = f"SELECT variance, degree, sum(tests)::BIGINT AS tests FROM ({_class_rows(('point', 'element'))}) GROUP BY GROUPING SETS ((variance), (degree))"
+METRICS_UNPIVOT = f"SELECT variance, degree, side || '_tests' AS measure, tests FROM ({_class_rows(('point', 'element'))})"
+STREAM_LATE = f"WITH {_STREAM} SELECT epoch_us(date_trunc('day', ts)) AS start, eid, count(*) AS updates, {_scaled('sum(delta)', 4)} AS delta_e4 FROM u GROUP BY date_trunc('day', ts), eid HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 2 HOUR"
+STREAM_CELLS = f"WITH {_STREAM} SELECT eid % 7 AS cell, count(*) AS updates, {_scaled('avg(delta)', 4)} AS mean_e4, {_scaled('var_pop(delta)', 4)} AS variance_e4, {_scaled('max(delta)', 4)} AS most_e4 FROM u GROUP BY 1"
+
+
 def oracle_sql() -> dict[str, str]:
     # "by" is a column here and a keyword in SQL
     return {name: re.sub(r"\bby\b", '"by"', sql) for name, sql in _plain().items()}
@@ -316,6 +332,7 @@ def _plain() -> dict[str, str]:
         "tests_ratio": TESTS_RATIO,
         "tests_growth": TESTS_GROWTH,
         "tests_sampled": "SELECT true AS close",
+        "tests_largest": f"SELECT elements, point_tests, element_tests FROM (SELECT count(*) AS elements FROM ({_mesh('LINE')} SELECT eid FROM el)), (SELECT tests AS point_tests FROM {_tests('LINE', None, 1, 'point')}), (SELECT tests AS element_tests FROM {_tests('LINE', None, 1, 'element')})",
         "tests_pivot": TESTS_PIVOT,
         "metrics_cube": METRICS_CUBE,
         "halo_stats": HALO,
@@ -332,6 +349,19 @@ def _plain() -> dict[str, str]:
         "filter_quadratic": _polynomial("x * x + x * y", 2),
         "filter_cubic": _polynomial("x * x * x - x * y * y", 3, str(SMALL)),
         "filter_cubic_linear_kernel": _polynomial("x * x * x - x * y * y", 3, str(SMALL)),
+        "filter_strided": _polynomial(f"x - 2 * y + {OFFSET}::DOUBLE", 1),
+        "filter_hv_em": "SELECT true AS enough, 0::BIGINT AS wrong",
+        "filter_hv_pm": "SELECT true AS enough, 0::BIGINT AS wrong",
+        "search_space": SEARCH_SPACE,
+        "edge_histogram": EDGE_HISTOGRAM,
+        "elements_with_events": WITH_EVENTS,
+        "events_by_day": EVENTS_BY_DAY,
+        "metrics_rollup": METRICS_ROLLUP,
+        "metrics_unpivot": METRICS_UNPIVOT,
+        "metrics_sets": METRICS_SETS,
+        "stream_late": STREAM_LATE,
+        "stream_dedup": f"WITH {_STREAM} SELECT eid, count(*) AS updates FROM u GROUP BY eid",
+        "stream_cells": STREAM_CELLS,
         "filter_one_sided": f"SELECT {6 * 24 * 24}::BIGINT AS points, 0::BIGINT AS wrong",
         "filter_events": FILTER_EVENTS,
         "filter_embeddings": f"SELECT variant, {toy_points}::BIGINT AS points, 0::BIGINT AS differ FROM (VALUES ('point'), ('relational'), ('brute'), ('moments')) AS v(variant)",

@@ -379,6 +379,89 @@ def filter_smooth(order: str):
     return run
 
 
+def filter_strided(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The baseline as the paper deals it: points strided over blocks, each of which reaches all elements."""
+    return _filtered("point", LINEAR, 1, deal="strided")(spark, sf_dir)
+
+
+def hv_delaunay(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The graded mesh repaired to a Delaunay mesh: its elements, edges, both searches' tests for each degree."""
+    m, out = mesh_of(spark, sf_dir, None, "HV", repair=True), None
+    shape = stats.mesh_stats(m).select("elements", "longest2", "shortest2", "area2", scaled(F.col("area_cv")).alias("area_cv_e6"))
+    for p in (1, 2, 3):
+        a, b = (cost.tests(m, p, side).withColumnRenamed("tests", f"{side}_tests") for side in ("point", "element"))
+        row = a.crossJoin(b).select(F.lit(p).alias("degree"), "point_tests", "element_tests")
+        out = row if out is None else out.unionByName(row)
+    return out.crossJoin(shape)
+
+
+def filter_hv(order: str):
+    """A linear field on the repaired Delaunay mesh of high variance: points, and those where it is not reproduced."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        m = mesh_of(spark, sf_dir, None, "HV", repair=True)
+        pts = interior(grid_points(m, 1), 1, m.s)
+        f = evaluate.filter_element_major if order == "element" else evaluate.filter_point_major
+        v = f(m, stats.polynomial_modes(m, LINEAR, 1), Config(), pts).join(pts, "pid")
+        return v.agg((F.count("*") > m.n * m.n).alias("enough"), F.count_if(F.abs(F.col("v") - (F.col("x") - 2 * F.col("y") + OFFSET)) > 1e-9).alias("wrong"))
+
+    return run
+
+
+def search_space(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Search widths over the longest edge, by degree: the bounds, and the mean widths that whole cells make of
+    them at the mesh's grid points and elements (in thousandths)."""
+    m, out = mesh_of(spark, sf_dir), None
+    for p in (1, 2, 3):
+        w = (3 * p + 1) * m.s
+        a = grid.point_bounds(grid_points(m, p).select(F.col("pid").alias("id"), "x", "y"), w, m.s).agg(F.avg(F.col("right") - F.col("left") + 1).alias("point_cells"))
+        b = grid.element_bounds(m.elements, w, m.s / 2).agg(F.avg(F.col("right") - F.col("left") + 1).alias("element_cells"))
+        row = a.crossJoin(b).select(F.lit(p).alias("degree"), F.lit(3 * p + 3).alias("point_bound"), F.lit(3 * p + 2).alias("element_bound"), scaled(F.col("point_cells"), 3).alias("point_e3"), scaled(F.col("element_cells") / 2, 3).alias("element_e3"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def edge_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Elements by their longest edge in sixteenths of a lattice step."""
+    e = mesh_of(spark, sf_dir).elements
+    bin_ = F.floor(F.sqrt(F.greatest(*meshes.edge_lengths2(e)).cast("double")) / 64.0).cast("int")
+    return e.groupBy(bin_.alias("bin")).agg(F.count("*").alias("elements"))
+
+
+def elements_with_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Elements in which an event lies, by a semi-join, and the others."""
+    m = mesh_of(spark, sf_dir)
+    at = stats.locate(event_samples(spark, sf_dir).select("id", "x", "y"), m).select("eid")
+    e = m.elements.select("eid")
+    return e.join(at, "eid", "left_semi").agg(F.count("*").alias("hit")).crossJoin(e.join(at, "eid", "left_anti").agg(F.count("*").alias("missed")))
+
+
+def events_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events' JSON properties, by day and kind."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet")
+    k = F.from_json("props", "k long")["k"]
+    return e.groupBy(F.date_format(F.date_trunc("day", "ts"), "yyyy-MM-dd").alias("day"), "event_type").agg(F.sum(k).alias("k"), F.count("*").alias("events"))
+
+
+def _work_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tests_by_class(spark, sf_dir, "point").unionByName(tests_by_class(spark, sf_dir, "element"))
+
+
+def metrics_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _work_table(spark, sf_dir).rollup("variance", "side").agg(F.sum("tests").alias("tests"))
+
+
+def metrics_unpivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The pivoted table of tests turned back into rows."""
+    return tests_pivot(spark, sf_dir).unpivot(["variance", "degree"], ["point_tests", "element_tests"], "measure", "tests")
+
+
+def metrics_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tests summed by variance and by degree: two grouping sets of one pass."""
+    v, d = F.col("variance"), F.col("degree")
+    return _work_table(spark, sf_dir).groupingSets([[v], [d]], v, d).agg(F.sum("tests").alias("tests"))
+
+
 def filter_one_sided(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A bounded mesh, one-sided kernels at its borders, a linear field: points, and those where it is not
     reproduced."""
@@ -442,7 +525,7 @@ def work_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     for linear fields."""
     out = None
     for v in ("LV", "HV"):
-        m = whole_mesh(spark, sf_dir, v)
+        m = mesh_of(spark, sf_dir, None, v, repair=v == "HV")
         modes = stats.polynomial_modes(m, CONSTANT, 1)
         for order, f in (("element", evaluate.partials_element_major), ("point", evaluate.partials_point_major)):
             row = f(m, modes).agg(F.sum("tests").alias("tests"), F.sum("hits").alias("hits"), F.sum("pieces").alias("pieces"), F.sum("flops").alias("flops")).select(F.lit(v).alias("variance"), F.lit(order).alias("side"), "tests", "hits", "pieces", "flops")
@@ -463,7 +546,7 @@ def patch_map(k: int):
 def four_patches(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Points by how many of four patches' footprints they lie in."""
     m = mesh_of(spark, sf_dir)
-    feet = patches.footprint(m, grid_points(m, 1), patches.bisect(m.elements, 4), 4 * m.s)
+    feet = evaluate.footprint_tiles(m, grid_points(m, 1), patches.bisect(m.elements, 4), 4 * m.s)
     return feet.groupBy("pid").agg(F.count("*").alias("partials")).groupBy("partials").agg(F.count("*").alias("points"))
 
 
@@ -472,7 +555,7 @@ def tile_overhead(spark: SparkSession, sf_dir: str) -> DataFrame:
     m, out = mesh_of(spark, sf_dir), None
     p, b = grid_points(m, 1), patches.bisect(m.elements, 16).cache()
     for variant in ("candidate", "true"):
-        row = patches.footprint(m, p, b, 4 * m.s, variant).agg(F.count("*").alias("partials")).select(F.lit(variant).alias("variant"), "partials", F.lit(6 * m.n * m.n).cast("long").alias("points"))
+        row = evaluate.footprint_tiles(m, p, b, 4 * m.s, variant).agg(F.count("*").alias("partials")).select(F.lit(variant).alias("variant"), "partials", F.lit(6 * m.n * m.n).cast("long").alias("points"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -480,18 +563,21 @@ def tile_overhead(spark: SparkSession, sf_dir: str) -> DataFrame:
 def overhead_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same by mesh size: it falls as the mesh grows."""
     out = None
-    for n in ladder(spark, sf_dir)[:2]:
+    for n in ladder(spark, sf_dir):
         m = mesh_of(spark, sf_dir, n)
-        row = patches.footprint(m, grid_points(m, 1), patches.bisect(m.elements, 16), 4 * m.s).agg(F.count("*").alias("partials")).select(F.lit(2 * n * n).cast("long").alias("elements"), "partials", F.lit(6 * n * n).cast("long").alias("points"))
+        row = evaluate.footprint_tiles(m, grid_points(m, 1), patches.bisect(m.elements, 16), 4 * m.s).agg(F.count("*").alias("partials")).select(F.lit(2 * n * n).cast("long").alias("elements"), "partials", F.lit(6 * n * n).cast("long").alias("points"))
         out = row if out is None else out.unionByName(row)
     return out
 
 
+PATCH_COUNTS = (1, 4, 16, 64, 256)
+
+
 def patch_count_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     m, out = mesh_of(spark, sf_dir), None
     p = grid_points(m, 1)
-    for k in (1, 4, 16, 64):
-        row = patches.footprint(m, p, patches.bisect(m.elements, k), 4 * m.s).agg(F.count("*").alias("partials")).select(F.lit(k).alias("patches"), "partials")
+    for k in PATCH_COUNTS:
+        row = evaluate.footprint_tiles(m, p, patches.bisect(m.elements, k), 4 * m.s).agg(F.count("*").alias("partials")).select(F.lit(k).alias("patches"), "partials")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -658,6 +744,35 @@ def stream_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return streams.to_table(j, "append").groupBy("eid").agg(F.count("*").alias("pairs"))
 
 
+def stream_late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Windows of a day, appended as they close, of a feed in three files: the first and the second half of the
+    time, then every tenth event again, too long back, all of which the watermark drops."""
+    e, folder = spark.read.parquet(f"{sf_dir}/events.parquet"), streams.folder(spark)
+    first, last = e.agg(F.min("ts"), F.max("ts")).first()
+    middle = first + (last - first) / 2
+    back = (last - middle).days + 4
+    late = e.where("event_id % 10 = 0").withColumn("ts", F.expr(f"ts - INTERVAL {back} DAYS"))
+    for part in (e.where(F.col("ts") < F.lit(middle)), e.where(F.col("ts") >= F.lit(middle)), late):
+        part.coalesce(1).write.mode("append").parquet(folder)
+    w = streams.element_windows(streams.update_stream(spark, folder, ELEMENTS))
+    return streams.to_table(w, "append").select(_micros("start"), "eid", "updates", scaled(F.col("delta"), 4).alias("delta_e4"))
+
+
+def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A feed that brings every event twice, without its repeats: updates by element."""
+    e, folder = spark.read.parquet(f"{sf_dir}/events.parquet"), streams.folder(spark)
+    for _ in range(2):
+        e.coalesce(1).write.mode("append").parquet(folder)
+    d = streams.dedup_updates(streams.update_stream(spark, folder, ELEMENTS), ["eid", "ts", "user_id"], "60 days")
+    return streams.to_table(d, "append").groupBy("eid").agg(F.count("*").alias("updates"))
+
+
+def stream_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Running statistics of the updates in each cell of the mesh's elements."""
+    t = streams.to_table(streams.cell_statistics(_updates(spark, sf_dir), 7))
+    return t.select("cell", "updates", scaled(F.col("mean"), 4).alias("mean_e4"), scaled(F.col("variance"), 4).alias("variance_e4"), scaled(F.col("most"), 4).alias("most_e4"))
+
+
 def stream_refresh(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Filtered values after a stream of changes, against filtering the changed modes: points, and those that
     differ."""
@@ -739,6 +854,20 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "filter_cubic": _filtered("element", CUBIC, 3, SMALL),
         "filter_cubic_linear_kernel": _filtered("element", CUBIC, 3, SMALL, k=1),
         "filter_one_sided": filter_one_sided,
+        "filter_strided": filter_strided,
+        "filter_hv_em": filter_hv("element"),
+        "filter_hv_pm": filter_hv("point"),
+        "hv_delaunay": hv_delaunay,
+        "search_space": search_space,
+        "edge_histogram": edge_histogram,
+        "elements_with_events": elements_with_events,
+        "events_by_day": events_by_day,
+        "metrics_rollup": metrics_rollup,
+        "metrics_unpivot": metrics_unpivot,
+        "metrics_sets": metrics_sets,
+        "stream_late": stream_late,
+        "stream_dedup": stream_dedup,
+        "stream_cells": stream_cells,
         "filter_periodic_em": filter_smooth("element"),
         "filter_periodic_pm": filter_smooth("point"),
         "filter_events": filter_events,

@@ -205,7 +205,13 @@ def sql_mesh(variance: str = "LV", size: str | None = None) -> str:
     size = f"max({size})" if size.isdigit() else size  # one row, whatever the size says
     grade = lambda g: f"CAST(floor((floor({g} / period::DOUBLE) + (({g} / period::DOUBLE - floor({g} / period::DOUBLE)) + 1.0::DOUBLE * ({g} / period::DOUBLE - floor({g} / period::DOUBLE)) * (1 - ({g} / period::DOUBLE - floor({g} / period::DOUBLE))) * (1 - 2 * ({g} / period::DOUBLE - floor({g} / period::DOUBLE))))) * period::DOUBLE + 0.5) AS BIGINT)"
     gx, gy = (grade("gx0"), grade("gy0")) if variance == "HV" else ("gx0", "gy0")
-    if variance == "ST":
+    table = "orders"
+    if variance == "LINE":
+        table, size = "lineitem", "floor(sqrt(max(l_orderkey * 7 + l_linenumber - 1))) + 1"
+        sites = """SELECT key, key // n AS i, key % n AS j, n, period, (key // n) * 1024 + coalesce(v % 512 - 256, 0) AS gx0, (key % n) * 1024 + coalesce(w % 512 - 256, 0) AS gy0
+  FROM (SELECT n, period, unnest(range(0, n * n)) AS key FROM p) LEFT JOIN
+       (SELECT l_orderkey * 7 + l_linenumber - 1 AS key, sum(CAST(floor(l_extendedprice * 100 + 0.5) AS BIGINT))::BIGINT AS v, sum(l_partkey)::BIGINT AS w FROM lineitem GROUP BY 1) USING (key)"""
+    elif variance == "ST":
         sites = "SELECT key, key // n AS i, key % n AS j, n, period, (key // n) * 1024 AS gx0, (key % n) * 1024 AS gy0 FROM p, range(0, (SELECT n * n FROM p)) AS r(key)"
     else:
         sites = """SELECT key, key // n AS i, key % n AS j, n, period, (key // n) * 1024 + v % 512 - 256 AS gx0, (key % n) * 1024 + w % 512 - 256 AS gy0
@@ -213,7 +219,7 @@ def sql_mesh(variance: str = "LV", size: str | None = None) -> str:
                sum(date_diff('day', DATE '1970-01-01', o_orderdate::DATE) * 131 + o_custkey * 17)::BIGINT AS w FROM orders, p GROUP BY ALL)"""
     det = "ux * (vy * sw - wy * sv) - uy * (vx * sw - wx * sv) + su * (vx * wy - wx * vy)"
     return f"""
-p AS (SELECT n, n * 1024 AS period FROM (SELECT ({size})::BIGINT AS n FROM orders)),
+p AS (SELECT n, n * 1024 AS period FROM (SELECT ({size})::BIGINT AS n FROM {table})),
 sites0 AS ({sites}),
 sites AS (SELECT key, i, j, n, period, {gx} AS gx, {gy} AS gy FROM sites0),
 quad AS (

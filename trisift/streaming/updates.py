@@ -49,6 +49,12 @@ def dedup_updates(updates: DataFrame, keys: list[str], late: str = "2 hours") ->
     return updates.withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
 
 
+def cell_statistics(updates: DataFrame, cells: int) -> DataFrame:
+    """(cell, updates, mean, variance, most): running statistics of the changes in each group of elements, kept
+    in state as sums: element i lies in cell i mod cells."""
+    return updates.groupBy(F.pmod("eid", F.lit(cells)).alias("cell")).agg(F.count("*").alias("updates"), F.avg("delta").alias("mean"), F.var_pop("delta").alias("variance"), F.max("delta").alias("most"))
+
+
 def joined_feeds(a: DataFrame, b: DataFrame, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
     """Pairs of updates of one element in two feeds, the second at most `within` after the first."""
     x = a.withWatermark("ts", late).select(F.col("eid").alias("eid"), F.col("ts").alias("ts_a"), F.col("delta").alias("delta_a"))
@@ -71,39 +77,42 @@ def latest_modes(updates: DataFrame) -> DataFrame:
     return updates.select("eid", "ts", "delta").groupBy("eid").applyInPandasWithState(keep, "eid long, ts timestamp, delta double", "ts timestamp, delta double", "update", GroupStateTimeout.NoTimeout)
 
 
-def _folder(spark: SparkSession) -> str:
+def folder(spark: SparkSession) -> str:
+    """A new folder in the shared one."""
     return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def to_table(stream: DataFrame, mode: str = "complete") -> DataFrame:
     """Runs a stream over all that is there and returns its result as a batch: in complete mode the last
     whole result, in update mode each batch's rows (with `batch`), in append mode all rows."""
-    spark, folder = stream.sparkSession, _folder(stream.sparkSession)
+    spark = stream.sparkSession
+    at = folder(spark)
 
     def write(df: DataFrame, batch: int) -> None:
         if mode == "update":
             df = df.withColumn("batch", F.lit(batch).cast("long"))
-        df.write.mode("append" if mode == "update" else "overwrite").parquet(f"{folder}/out")
+        df.write.mode("append" if mode == "update" else "overwrite").parquet(f"{at}/out")
 
-    w = stream.writeStream.option("checkpointLocation", f"{folder}/state").trigger(availableNow=True)
+    w = stream.writeStream.option("checkpointLocation", f"{at}/state").trigger(availableNow=True)
     if mode == "append":
-        q = w.outputMode("append").format("parquet").option("path", f"{folder}/out").start()
+        q = w.outputMode("append").format("parquet").option("path", f"{at}/out").start()
     else:
         q = w.outputMode(mode).foreachBatch(write).start()
     q.awaitTermination()
-    return spark.read.parquet(f"{folder}/out")
+    return spark.read.parquet(f"{at}/out")
 
 
 def refresh(updates: DataFrame, operator: DataFrame, solution: DataFrame) -> DataFrame:
     """(pid, v) after all updates of a stream: each batch's changes of the first mode, summed by element, go
     through the operator; only the points they touch change. Batches' changes are written beside the
     solution and summed at the end."""
-    spark, folder = updates.sparkSession, _folder(updates.sparkSession)
+    spark = updates.sparkSession
+    at = folder(spark)
 
     def write(df: DataFrame, batch: int) -> None:
         change = df.groupBy("eid").agg(F.array(F.sum("delta")).alias("coef"))
-        apply_operator(operator.where("m = 0"), change).write.mode("overwrite").parquet(f"{folder}/out/batch={batch}")
+        apply_operator(operator.where("m = 0"), change).write.mode("overwrite").parquet(f"{at}/out/batch={batch}")
 
-    updates.writeStream.option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
-    total = spark.read.parquet(f"{folder}/out").groupBy("pid").agg(F.sum("v").alias("_d"))
+    updates.writeStream.option("checkpointLocation", f"{at}/state").trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
+    total = spark.read.parquet(f"{at}/out").groupBy("pid").agg(F.sum("v").alias("_d"))
     return solution.join(total, "pid", "left").select("pid", (F.col("v") + F.coalesce("_d", F.lit(0.0))).alias("v"))
