@@ -83,10 +83,25 @@ def test_enumerated_tests_equal_counted_ones(toy):
     assert grid.candidates_by_element(p, toy, w).count() == cost.tests(toy, 2, "element").first()["tests"]
 
 
-def test_fields_with_larger_reach_than_the_torus(spark, toy):
+def test_stencils_wider_than_the_torus_are_refused(spark, toy):
     modes = stats.polynomial_modes(toy, q.CONSTANT, 1)
-    v = values(evaluate.filter_element_major(toy, modes, Config(h=2.1 * toy.s)))
-    assert np.abs(v - 1).max() < 1e-11
+    for order in (evaluate.filter_element_major, evaluate.filter_point_major):
+        with pytest.raises(ValueError):
+            order(toy, modes, Config(h=2.1 * toy.s))
+
+
+def test_tiles_find_the_same_footprints(toy):
+    p, b, w = grid_points(toy, 1), patches.bisect(toy.elements, 5), 4 * toy.s
+    for variant in ("candidate", "true"):
+        want = {tuple(r) for r in patches.footprint(toy, p, b, w, variant).collect()}
+        got = [tuple(r) for r in evaluate.footprint_tiles(toy, p, b, w, variant).collect()]
+        assert set(got) == want and len(got) == len(want)
+
+
+def test_patches_grow_with_the_mesh(toy):
+    assert evaluate.sized(toy, Config()).patches == evaluate.LEAST_PATCHES
+    large = meshes.Mesh(toy.elements, 716, 1e-3)
+    assert evaluate.sized(large, Config()).patches >= 2 * 716 * 716 / evaluate.PER_PATCH
 
 
 def test_filter_smooths_without_losing_accuracy(spark, toy, field):
