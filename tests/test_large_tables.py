@@ -18,3 +18,8 @@ def test_a_few_points_meet_elements_without_a_row_for_each_cell(spark):
     b = grid.candidates_by_element(few, m, 4 * m.s).select(columns)
     assert a.count() == b.count() > 0 and a.exceptAll(b).isEmpty()
     assert "Exchange hashpartitioning(cell_x" not in plan_of(plans.clip_area(spark, SF))
+
+
+def test_the_pieces_of_a_stencil_need_no_shuffle_of_cells(spark):
+    df = plans.clip_pieces(spark, SF)
+    assert df.count() > 0 and "Exchange hashpartitioning(cell_x" not in plan_of(df)
