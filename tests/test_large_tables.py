@@ -23,3 +23,8 @@ def test_a_few_points_meet_elements_without_a_row_for_each_cell(spark):
 def test_the_pieces_of_a_stencil_need_no_shuffle_of_cells(spark):
     df = plans.clip_pieces(spark, SF)
     assert df.count() > 0 and "Exchange hashpartitioning(cell_x" not in plan_of(df)
+
+
+def test_the_regions_of_a_stencil_need_no_shuffle_of_cells(spark):
+    df = plans.sql_regions(spark, SF)
+    assert df.count() == 16 and "Exchange hashpartitioning(cell_x" not in plan_of(df)
