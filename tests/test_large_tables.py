@@ -28,3 +28,19 @@ def test_the_pieces_of_a_stencil_need_no_shuffle_of_cells(spark):
 def test_the_regions_of_a_stencil_need_no_shuffle_of_cells(spark):
     df = plans.sql_regions(spark, SF)
     assert df.count() == 16 and "Exchange hashpartitioning(cell_x" not in plan_of(df)
+
+
+def test_triangulation_takes_about_as_long_as_it_has_points():
+    import time
+
+    import numpy as np
+
+    from trisift.operators.delaunay import triangulate
+
+    def seconds(n):
+        x, y = np.random.default_rng(n).random((2, n))
+        began = time.process_time()
+        assert 2 * n - 100 < len(triangulate(x, y)) < 2 * n
+        return time.process_time() - began
+
+    assert seconds(16_000) < 7 * seconds(4_000)
