@@ -44,3 +44,40 @@ def test_triangulation_takes_about_as_long_as_it_has_points():
         return time.process_time() - began
 
     assert seconds(16_000) < 7 * seconds(4_000)
+
+
+def _tile(degree: int):
+    """A tile of 200 regular triangles, their grid points, random modes; the longest edge."""
+    import numpy as np
+
+    from trisift.functions import basis
+
+    rng, n = np.random.default_rng(degree), 10
+    x, y = (np.mgrid[0 : n + 1, 0 : n + 1] + rng.uniform(-0.25, 0.25, (2, n + 1, n + 1))) / n
+    a, b, c, d = (slice(0, -1), slice(0, -1)), (slice(1, None), slice(0, -1)), (slice(1, None), slice(1, None)), (slice(0, -1), slice(1, None))
+    corners = np.concatenate([np.stack([v[w] for w in t for v in (x, y)], -1).reshape(-1, 6) for t in ((a, b, c), (a, c, d))])
+    r, t, _ = np.array(basis.grid_rule(max(degree, 1))).T
+    px, py = (np.ravel(corners[:, k, None] + r * (corners[:, k + 2] - corners[:, k])[:, None] + t * (corners[:, k + 4] - corners[:, k])[:, None]) for k in (0, 1))
+    longest = max(np.hypot(corners[:, i] - corners[:, j], corners[:, i + 1] - corners[:, j + 1]).max() for i, j in ((0, 2), (2, 4), (4, 0)))
+    return corners, rng.normal(size=(len(corners), basis.n_modes(degree))), px, py, float(longest)
+
+
+def test_sums_over_edges_equal_sums_over_clipped_pieces():
+    import time
+
+    import numpy as np
+
+    from trisift.functions.integrate import Stencil
+    from trisift.operators.tiles import tile_sums
+
+    for degree in (0, 1, 2):
+        corners, coef, px, py, s = _tile(degree)
+        for scale in (1.0, 0.3):  # edges longer than a square are cut several times
+            took = []
+            for edges in (False, True):
+                began = time.process_time()
+                t = tile_sums(Stencil(degree, degree, s * scale, edges=edges), "element", corners, coef, px, py, s / 2)
+                took.append((time.process_time() - began, t))
+            (slow, a), (fast, b) = took
+            assert np.abs(a.value - b.value).max() < 1e-11 and (a.tests == b.tests).all()
+        assert degree != 1 or fast < slow / 2
