@@ -81,3 +81,14 @@ def test_sums_over_edges_equal_sums_over_clipped_pieces():
             (slow, a), (fast, b) = took
             assert np.abs(a.value - b.value).max() < 1e-11 and (a.tests == b.tests).all()
         assert degree != 1 or fast < slow / 2
+
+
+def test_kernel_queries_read_the_orders(spark):
+    for name in ("kernel_nodes_coefs", "kernel_samples", "kernel_moments", "one_sided_coefs"):
+        assert any(f.endswith("/orders.parquet") for f in plans.queries()[name](spark, SF).inputFiles()), name
+
+
+def test_read_model_reads_the_mesh_of_all_orders(spark):
+    rows = {r["degree"]: r for r in plans.queries()["read_model"](spark, SF).collect()}
+    for p, r in rows.items():
+        assert r["point_total"] % r["point_reads"] == 0 and r["point_total"] > r["element_total"] > 0, p
