@@ -92,3 +92,16 @@ def test_read_model_reads_the_mesh_of_all_orders(spark):
     rows = {r["degree"]: r for r in plans.queries()["read_model"](spark, SF).collect()}
     for p, r in rows.items():
         assert r["point_total"] % r["point_reads"] == 0 and r["point_total"] > r["element_total"] > 0, p
+
+
+def test_totals_of_tests_are_sums_by_box_and_shuffle_cells_only(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    m = plans.mesh_of(spark, SF)
+    p = grid_points(m, 1)
+    for block in (256, 5):
+        monkeypatch.setattr(grid, "BLOCK", block)
+        for side, factor in (("point", None), ("element", None), ("element", 0.125)):
+            want = grid.count_tests(m, p, 4 * m.s, side, factor).agg(F.sum("tests")).first()[0]
+            assert grid.total_tests(m, p, 4 * m.s, side, factor).first()["tests"] == want
+    assert "Exchange hashpartitioning(id" not in plan_of(plans.metrics_rollup(spark, SF))
