@@ -2,6 +2,7 @@
 
 from trisift.operators import grid
 from trisift.plans import queries as plans
+from trisift.sources import mesh as meshes
 from trisift.sources.mesh import grid_points
 
 SF = "/root/testdata/sf0.001"
@@ -105,3 +106,12 @@ def test_totals_of_tests_are_sums_by_box_and_shuffle_cells_only(spark, monkeypat
             want = grid.count_tests(m, p, 4 * m.s, side, factor).agg(F.sum("tests")).first()[0]
             assert grid.total_tests(m, p, 4 * m.s, side, factor).first()["tests"] == want
     assert "Exchange hashpartitioning(id" not in plan_of(plans.metrics_rollup(spark, SF))
+
+
+def test_a_mesh_is_held_and_shuffled_as_few_integers(spark):
+    m = plans.mesh_of(spark, SF)
+    assert [t for _, t in m.held.dtypes] == ["bigint"] + ["int"] * 6
+    o = plans._orders(spark, SF)
+    text = plan_of(meshes.split_quads(meshes.order_sites(o, m.n), m.n))
+    wide = [line for line in text.splitlines() if "Exchange hashpartitioning(strip" in line]
+    assert wide and "key" not in text[text.index(wide[0]) :].splitlines()[1].split("AS strip")[0].split("[")[1]
