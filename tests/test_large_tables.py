@@ -115,3 +115,28 @@ def test_a_mesh_is_held_and_shuffled_as_few_integers(spark):
     text = plan_of(meshes.split_quads(meshes.order_sites(o, m.n), m.n))
     wide = [line for line in text.splitlines() if "Exchange hashpartitioning(strip" in line]
     assert wide and "key" not in text[text.index(wide[0]) :].splitlines()[1].split("AS strip")[0].split("[")[1]
+
+
+def test_squares_count_what_pairs_count(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from trisift.operators import cost, squares
+
+    for variance, n in (("LV", None), ("HV", 20)):
+        m = plans.mesh_of(spark, SF, n, variance)
+        p, w = grid_points(m, 1), 4 * m.s
+        for side in (300, 7):
+            monkeypatch.setattr(squares, "SIDE", side)
+            c = grid.candidates_by_element(p, m, w)
+            want = c.agg(F.count("*"), F.count_if(grid.overlap(w, F.col("x") + F.col("shift_x"), F.col("y") + F.col("shift_y")))).first()
+            assert tuple(cost.true_rate(m, 1).first()) == tuple(want)
+            halo = cost.halo_stats(m, 1).first()
+            assert halo["hits"] == want[1] and halo["tests"] == grid.total_tests(m, p, w, "point").first()[0]
+            assert 0 < halo["ring_hits"] < halo["ring_tests"] < halo["tests"]
+            got = {(r["degree"], r["side"]): r["tests"] for r in cost.tests_by_square(m, ((1, "element"), (2, "point"))).collect()}
+            assert got == {(1, "element"): want[0], (2, "point"): grid.total_tests(m, grid_points(m, 2), 7 * m.s, "point").first()[0]}
+
+
+def test_true_overlaps_shuffle_elements_only(spark):
+    for name in ("hits_true", "halo_stats"):
+        assert "Exchange hashpartitioning(cell_x" not in plan_of(plans.queries()[name](spark, SF)), name
