@@ -140,3 +140,23 @@ def test_squares_count_what_pairs_count(spark, monkeypatch):
 def test_true_overlaps_shuffle_elements_only(spark):
     for name in ("hits_true", "halo_stats"):
         assert "Exchange hashpartitioning(cell_x" not in plan_of(plans.queries()[name](spark, SF)), name
+
+
+def test_joined_feeds_are_counted_without_their_pairs(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from trisift.streaming import updates as streams
+
+    # many events of few elements close together, in two files: pairs span batches
+    e = spark.range(6000).select(F.col("id").alias("event_id"), F.expr("timestamp_micros(1700000000000000 + id * 20000000)").alias("ts"), (F.col("id") % 7).alias("user_id"), F.element_at(F.array(F.lit("a"), F.lit("b"), F.lit("c")), (F.pmod(F.xxhash64("id"), F.lit(3)) + 1).cast("int")).alias("event_type"), F.lit(1.0).alias("value"), F.lit("{}").alias("props"))
+    path = str(tmp_path / "events.parquet")
+    for lo, hi in ((0, 2500), (2500, 6000)):
+        e.where(F.col("event_id").between(lo, hi - 1)).coalesce(1).write.mode("append").parquet(path)
+    rows = e.select((F.col("event_id") % 5).alias("eid"), "ts", "event_type")
+    want = rows.where("event_type = 'a'").alias("a").join(rows.where("event_type = 'c'").alias("c"), F.expr("a.eid = c.eid AND c.ts >= a.ts AND c.ts <= a.ts + INTERVAL 6 HOURS")).groupBy("a.eid").count()
+    want = {r[0]: r[1] for r in want.collect()}
+    for files in (1, 10):
+        u = streams.update_stream(spark, path, 5, files).select("eid", "ts", (F.col("event_type") == "a").alias("first"), (F.col("event_type") == "c").alias("second"))
+        assert {r[0]: r[1] for r in streams.joined_counts(u, "6 hours").collect()} == want
+    assert sum(want.values()) > 20 * len(want)
+    assert "joined_feeds" not in plans.stream_pairs.__code__.co_names  # which would write a row for each pair
