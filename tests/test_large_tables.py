@@ -160,3 +160,18 @@ def test_joined_feeds_are_counted_without_their_pairs(spark, tmp_path):
         assert {r[0]: r[1] for r in streams.joined_counts(u, "6 hours").collect()} == want
     assert sum(want.values()) > 20 * len(want)
     assert "joined_feeds" not in plans.stream_pairs.__code__.co_names  # which would write a row for each pair
+
+
+def test_neighbours_of_events_are_counted_in_squares(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from trisift.operators import squares
+
+    m = plans.mesh_of(spark, SF)
+    p = plans.event_samples(spark, SF).select(F.col("id").alias("pid"), "x", "y")
+    want = grid.hits(grid.candidates_by_point(p, m, 2 * m.s), 2 * m.s, by="point").groupBy("pid").agg(F.count("*"))
+    for side in (300, 7):
+        monkeypatch.setattr(squares, "SIDE", side)
+        got = plans.neighbours_of_events(spark, SF)
+        assert got.count() == p.count() and got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+    assert "Exchange hashpartitioning(cell_x" not in plan_of(got) and "Broadcast" not in plan_of(got)
