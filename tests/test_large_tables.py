@@ -175,3 +175,51 @@ def test_neighbours_of_events_are_counted_in_squares(spark, monkeypatch):
         got = plans.neighbours_of_events(spark, SF)
         assert got.count() == p.count() and got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
     assert "Exchange hashpartitioning(cell_x" not in plan_of(got) and "Broadcast" not in plan_of(got)
+
+
+def _points_by_partials(m, k):
+    """Brute force: boxes grown by half a stencil, patches by the cuts."""
+    from pyspark.sql import functions as F
+
+    from trisift.operators import patches
+
+    feet = patches.footprint(m, grid_points(m, 1), patches.bisect(m.elements, k), 4 * m.s)
+    return {tuple(r) for r in feet.groupBy("pid").agg(F.count("*").alias("partials")).groupBy("partials").agg(F.count("*")).collect()}
+
+
+def test_cuts_are_exact_ranks_without_a_sort_of_the_mesh(spark):
+    import numpy as np
+
+    from trisift.operators import patches
+
+    for variance in ("ST", "LV"):  # a structured mesh has ties along every cut
+        m = plans.mesh_of(spark, SF, 12, variance)
+        e = m.elements.toPandas()
+        sx, sy, eid = e[["agx", "bgx", "cgx"]].sum(axis=1).to_numpy(), e[["agy", "bgy", "cgy"]].sum(axis=1).to_numpy(), e["eid"].to_numpy()
+        for k in (5, 300):
+            want, todo = np.zeros(len(e), int), [(np.arange(len(e)), 0, k)]
+            while todo:
+                rows, first, parts = todo.pop()
+                want[rows] = first
+                if parts > 1 and len(rows):
+                    at = sx if np.ptp(sx[rows]) >= np.ptp(sy[rows]) else sy
+                    rows, half = rows[np.lexsort((eid[rows], at[rows]))], parts // 2
+                    n = int(np.floor(len(rows) * half / parts + 0.5))
+                    todo += [(rows[:n], first, half), (rows[n:], first + half, parts - half)]
+            assert (patches.cuts(m.elements, k).of(sx, sy, eid) == want).all(), (variance, k)
+            got = patches.bisect(m.elements, k).toPandas().set_index("eid")["patch"]
+            assert (got.loc[eid].to_numpy() == want).all(), (variance, k)
+    text = plan_of(patches.bisect(m.elements, 16))
+    assert "Window" not in text and "Sort" not in text
+
+
+def test_four_patches_shuffle_elements_only(spark, monkeypatch):
+    from trisift.operators import squares
+
+    m = plans.mesh_of(spark, SF)
+    want = _points_by_partials(m, 4)
+    for side in (300, 7):
+        monkeypatch.setattr(squares, "SIDE", side)
+        df = plans.four_patches(spark, SF)
+        assert {tuple(r) for r in df.collect()} == want and len(want) > 2
+    assert "Window" not in plan_of(df) and "Exchange hashpartitioning(pid" not in plan_of(df)
