@@ -223,3 +223,13 @@ def test_four_patches_shuffle_elements_only(spark, monkeypatch):
         df = plans.four_patches(spark, SF)
         assert {tuple(r) for r in df.collect()} == want and len(want) > 2
     assert "Window" not in plan_of(df) and "Exchange hashpartitioning(pid" not in plan_of(df)
+
+
+def test_a_sweep_of_patch_counts_is_one_pass_over_squares(spark):
+    m, df = plans.mesh_of(spark, SF), plans.patch_count_sweep(spark, SF)
+    got = {r["patches"]: r["partials"] for r in df.collect()}
+    assert sorted(got) == sorted(plans.PATCH_COUNTS)
+    for k in (4, 64):
+        assert got[k] == sum(a * b for a, b in _points_by_partials(m, k))
+    text = plan_of(df)
+    assert "Window" not in text and "Exchange hashpartitioning(pid" not in text and text.count("Exchange hashpartitioning(tile") <= 2  # AQE may show it twice
