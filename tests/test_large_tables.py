@@ -233,3 +233,11 @@ def test_a_sweep_of_patch_counts_is_one_pass_over_squares(spark):
         assert got[k] == sum(a * b for a, b in _points_by_partials(m, k))
     text = plan_of(df)
     assert "Window" not in text and "Exchange hashpartitioning(pid" not in text and text.count("Exchange hashpartitioning(tile") <= 2  # AQE may show it twice
+
+
+def test_overheads_by_size_sort_no_mesh(spark):
+    df = plans.overhead_by_size(spark, SF)
+    small = plans.mesh_of(spark, SF, plans.ladder(spark, SF)[0])
+    got = {r["elements"]: r["partials"] for r in df.collect()}
+    assert got[2 * small.n * small.n] == sum(a * b for a, b in _points_by_partials(small, 16))
+    assert "Window" not in plan_of(df) and "Exchange hashpartitioning(pid" not in plan_of(df)
