@@ -241,3 +241,31 @@ def test_overheads_by_size_sort_no_mesh(spark):
     got = {r["elements"]: r["partials"] for r in df.collect()}
     assert got[2 * small.n * small.n] == sum(a * b for a, b in _points_by_partials(small, 16))
     assert "Window" not in plan_of(df) and "Exchange hashpartitioning(pid" not in plan_of(df)
+
+
+def _triangles(elements, period):
+    """Elements by their corners on the torus, without rotation."""
+    return {frozenset((r[f"{v}gx"] % period, r[f"{v}gy"] % period) for v in "abc") for r in elements.select(*meshes.CORNERS).collect()}
+
+
+def test_a_mesh_is_repaired_in_squares_without_writing_it(spark, monkeypatch):
+    from trisift.operators import delaunay, squares
+
+    n = 24
+    sites = meshes.graded(meshes.order_sites(plans._orders(spark, SF), n), n)
+    want = _triangles(delaunay.repair_flips(meshes.split_quads(sites, n, ids=True), n), n * meshes.STEP)
+
+    def written(*_):
+        raise AssertionError("a round wrote the mesh")
+
+    monkeypatch.setattr(delaunay, "cut_lineage", written)
+    for side, margin in ((300, 12), (7, 12), (7, 1)):  # the last is widened, as circles leave what it covers
+        monkeypatch.setattr(squares, "SIDE", side)
+        monkeypatch.setattr(delaunay, "MARGIN", margin)
+        m = meshes.build(sites, n, repair=True)
+        assert _triangles(m.elements, n * meshes.STEP) == want
+        assert sorted(r["eid"] for r in m.elements.select("eid").collect()) == list(range(2 * n * n))
+        m.release()
+    # every quad of a structured mesh is tied: squares agree on its diagonal, or the mesh would not be whole
+    monkeypatch.setattr(delaunay, "MARGIN", 4)
+    assert meshes.build(meshes.structured_sites(spark, n), n, repair=True).elements.count() == 2 * n * n
