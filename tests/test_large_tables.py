@@ -243,6 +243,37 @@ def test_overheads_by_size_sort_no_mesh(spark):
     assert "Window" not in plan_of(df) and "Exchange hashpartitioning(pid" not in plan_of(df)
 
 
+def test_overheads_by_size_shuffle_orders_only(spark, monkeypatch):
+    from trisift.operators import patches, sheets, squares
+
+    sizes, want = sorted({*plans.ladder(spark, SF), 12}), set()
+    for mesh, n in enumerate(sizes):
+        m = plans.mesh_of(spark, SF, n)
+        want |= {(mesh, r["partials"], r["points"]) for r in squares.footprints(m, patches.cuts(m.elements, 16).of, (1,), 1, 4 * m.s).collect()}
+    for rows in (80, 7):
+        monkeypatch.setattr(sheets, "ROWS", rows)
+        held = sheets.build(plans._orders(spark, SF), sizes, 16)
+        assert held.s == [plans.mesh_of(spark, SF, n).s for n in sizes]
+        assert {tuple(r) for r in sheets.footprints(held).collect()} == want
+        held.release()
+    # no element is dealt to squares, whatever the size
+    assert "Exchange hashpartitioning(tile" not in plan_of(plans.overhead_by_size(spark, SF))
+
+
+def test_overheads_by_size_where_sites_have_no_order(spark, tmp_path):
+    import duckdb
+
+    from trisift.plans import oracles
+
+    con = duckdb.connect()
+    for name, of in (("gaps", "where hash(o_orderkey) % 10 < 8"), ("few", "where o_orderkey < 20"), ("none", "where false")):
+        (tmp_path / name).mkdir()
+        con.execute(f"COPY (SELECT * FROM '{SF}/orders.parquet' {of}) TO '{tmp_path}/{name}/orders.parquet' (FORMAT parquet)")
+        con.execute(f"CREATE OR REPLACE VIEW orders AS SELECT * FROM '{tmp_path}/{name}/orders.parquet'")
+        got = plans.overhead_by_size(spark, f"{tmp_path}/{name}").select("elements", "partials", "points")
+        assert sorted(map(tuple, got.collect())) == sorted(con.execute(oracles.oracle_sql()["overhead_by_size"]).fetchall()), name
+
+
 def _triangles(elements, period):
     """Elements by their corners on the torus, without rotation."""
     return {frozenset((r[f"{v}gx"] % period, r[f"{v}gy"] % period) for v in "abc") for r in elements.select(*meshes.CORNERS).collect()}
