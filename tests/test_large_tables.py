@@ -300,3 +300,28 @@ def test_a_mesh_is_repaired_in_squares_without_writing_it(spark, monkeypatch):
     # every quad of a structured mesh is tied: squares agree on its diagonal, or the mesh would not be whole
     monkeypatch.setattr(delaunay, "MARGIN", 4)
     assert meshes.build(meshes.structured_sites(spark, n), n, repair=True).elements.count() == 2 * n * n
+
+
+def test_prepared_elements_give_the_sums_over_clipped_pieces():
+    import time
+
+    import numpy as np
+
+    from trisift.functions.integrate import Stencil, edge_sums, pair_sums
+    from trisift.functions.knots import prepare, prepared_sums
+
+    for degree, k in ((0, 0), (1, 1), (2, 2), (2, 1), (3, 3)):
+        corners, coef, px, py, s = _tile(degree)
+        rng = np.random.default_rng(degree)
+        e, p = np.sort(rng.integers(0, len(corners), 30_000)), rng.integers(0, len(px), 30_000)
+        for scale in (1.0, 0.3):  # elements that one line of each axis cuts, and several
+            st = Stencil(degree, k, s * scale, edges=True)
+            want = pair_sums(Stencil(degree, k, s * scale), px[p[::9]], py[p[::9]], corners[e[::9]], coef[e[::9]])
+            began = time.process_time()
+            edge_sums(st, px[p], py[p], corners[e], coef[e])
+            slow = time.process_time() - began
+            began = time.process_time()
+            got = prepared_sums(st, prepare(st, corners, coef), e, px[p] / st.h, py[p] / st.h)
+            fast = time.process_time() - began
+            assert np.abs(got.value[::9] - want.value).max() < 2e-14 and (got.hit[::9] == want.hit).all() and want.hit.any()
+            assert scale < 1 or k == 0 or fast < slow / 1.5
