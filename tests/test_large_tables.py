@@ -325,3 +325,8 @@ def test_prepared_elements_give_the_sums_over_clipped_pieces():
             fast = time.process_time() - began
             assert np.abs(got.value[::9] - want.value).max() < 2e-14 and (got.hit[::9] == want.hit).all() and want.hit.any()
             assert scale < 1 or k == 0 or fast < slow / 1.5
+
+
+
+def test_an_owner_reduction_makes_the_partials_once(spark):
+    assert "FlatMapCoGroupsInPandas" not in plan_of(plans.queries()["reduce_by_owner"](spark, SF))
