@@ -328,5 +328,23 @@ def test_prepared_elements_give_the_sums_over_clipped_pieces():
 
 
 
+def test_blocks_of_large_patches_give_the_patches_sums(spark, monkeypatch):
+    from trisift.operators import evaluate, patches, stats
+
+    m = plans.mesh_of(spark, SF, 12)
+    modes, pts, cfg = stats.project(m, plans.smooth, 1), grid_points(m, 1), evaluate.Config(patches=3, integrator="edges")
+    b = patches.bisect(m.elements, 3)
+    values = lambda: evaluate.filter_pipelined(m, modes, cfg).toPandas().set_index("pid")["v"].sort_index()
+    feet = lambda: {tuple(r) for r in evaluate.footprint_tiles(m, pts, b, 4 * m.s).collect()}
+    want, want_feet = values(), feet()
+    monkeypatch.setattr(evaluate, "PER_PATCH", 12)
+    parts = evaluate.partials_element_major(m, modes, cfg).select("patch", "pid")
+    assert {r[0] for r in parts.select("patch").distinct().collect()} == {0, 1, 2}
+    assert parts.count() > parts.distinct().count()  # several tasks to a patch
+    assert (values() - want).abs().max() < 1e-12 and feet() == want_feet
+    assert evaluate.footprint_tiles(m, pts, b, 4 * m.s).count() == len(want_feet)
+
+
+
 def test_an_owner_reduction_makes_the_partials_once(spark):
     assert "FlatMapCoGroupsInPandas" not in plan_of(plans.queries()["reduce_by_owner"](spark, SF))
