@@ -327,7 +327,6 @@ def test_prepared_elements_give_the_sums_over_clipped_pieces():
             assert scale < 1 or k == 0 or fast < slow / 1.5
 
 
-
 def test_blocks_of_large_patches_give_the_patches_sums(spark, monkeypatch):
     from trisift.operators import evaluate, patches, stats
 
@@ -345,6 +344,29 @@ def test_blocks_of_large_patches_give_the_patches_sums(spark, monkeypatch):
     assert evaluate.footprint_tiles(m, pts, b, 4 * m.s).count() == len(want_feet)
 
 
-
 def test_an_owner_reduction_makes_the_partials_once(spark):
     assert "FlatMapCoGroupsInPandas" not in plan_of(plans.queries()["reduce_by_owner"](spark, SF))
+
+
+def test_strided_blocks_copy_no_element_for_each_block(spark, monkeypatch):
+    import pandas as pd
+
+    from trisift.operators import evaluate, stats
+
+    m = plans.mesh_of(spark, SF, 38)
+    cfg = evaluate.Config(patches=16, integrator="edges", deal="strided")
+    parts = evaluate.partials_point_major(m, stats.polynomial_modes(m, plans.LINEAR, 1), cfg)
+    got = parts.toPandas()
+    assert (got.patch == got.pid % 16).all() and len(got) == got.pid.nunique() == 6 * 38 * 38
+    assert got.tests.sum() == grid.total_tests(m, grid_points(m, 1), 4 * m.s, "point").first()["tests"]
+
+    def elements(*_, **__):
+        def run(key, ee, pp):
+            return pd.DataFrame({"patch": [0], "pid": [len(pp)], "v": [0.0], "tests": [len(ee)], "hits": [0], "pieces": [0], "flops": [0]})
+
+        return run
+
+    # an element goes to the tiles that it is near; to each block it would go over twice, copies across the border counted
+    monkeypatch.setattr(evaluate, "_run", elements)
+    tasks = evaluate.partials_point_major(m, stats.polynomial_modes(m, plans.LINEAR, 1), cfg).toPandas()
+    assert tasks.pid.sum() == 6 * 38 * 38 and tasks.tests.sum() < 1.5 * 16 * 2 * 38 * 38
